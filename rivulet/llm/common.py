@@ -7,6 +7,7 @@ import uuid
 from collections.abc import Iterator
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -44,7 +45,7 @@ def drop_staged(df: DataFrame) -> None:
 def text_batches(batches: Iterator[pa.RecordBatch], column: str = "text", max_chars: int = 4_000_000) -> Iterator[pa.RecordBatch]:
     """Cuts Arrow batches into slices of at most max_chars bytes of the column, one row at least, so that memory doesn't follow the row count of a batch."""
     for batch in batches:
-        sizes = pa.compute.binary_length(batch.column(batch.schema.get_field_index(column))).to_pylist()
+        sizes = pc.binary_length(batch.column(batch.schema.get_field_index(column))).to_pylist()
         start = total = 0
         for i, n in enumerate(sizes):
             if total and total + (n or 0) > max_chars:

@@ -6,7 +6,7 @@ from rivulet import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, simhash
+from . import packing, simhash, toxicity
 from .common import table
 
 
@@ -18,5 +18,11 @@ def op2_simhash_pivots(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots}
+def op10_gated_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    scored = toxicity.score(docs, toxicity.fit(docs, table(spark, sf_dir, "labels")))
+    return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), "score", (F.col("score") >= toxicity.THRESHOLD).cast("int").alias("predicted"))
+
+
+QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity}
 ORACLES: dict[str, str] = {}

@@ -311,14 +311,15 @@ def _scorer(net: GatedNetwork) -> Scorer:
 
 
 def score(docs: DataFrame, net: GatedNetwork | float, carry: list[str] | None = None) -> DataFrame:
-    """The columns `carry` (doc_id if not given) of every row of docs, and score."""
+    """The columns `carry` (doc_id if not given) of every row of docs, and __score."""
     carry = ["doc_id"] if carry is None else carry
+    read = carry if "text" in carry else [*carry, "text"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in text_batches(batches, "__text"):
-            texts = batch.column(len(carry)).to_pylist()
+        for batch in text_batches(batches):
+            texts = batch.column(read.index("text")).to_pylist()
             found = np.full(len(texts), net) if isinstance(net, float) else _scorer(net).scores(texts)
-            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], pa.array(found, pa.float64())], names=[*carry, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns[: len(carry)], pa.array(found, pa.float64())], names=[*carry, "__score"])
 
     fields = ", ".join(f"`{c}` {docs.schema[c].dataType.simpleString()}" for c in carry)
-    return docs.select(*carry, F.col("text").alias("__text")).mapInArrow(run, f"{fields}, score double")
+    return docs.select(*read).mapInArrow(run, f"{fields}, __score double")

@@ -6,7 +6,7 @@ from rivulet import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import packing, quality, sharding, simhash, syncmers, toxicity
+from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity
 from .common import table
 
 
@@ -39,5 +39,9 @@ def op4_closed_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return syncmers.compared(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers}
+def op7_text_to_tag_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extraction.extracted(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
+
+
+QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction}
 ORACLES: dict[str, str] = {}

@@ -6,7 +6,7 @@ from rivulet import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity
+from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity, warc
 from .common import table
 
 
@@ -43,5 +43,27 @@ def op7_text_to_tag_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extraction.extracted(table(spark, sf_dir, "pages")).withColumn("n_chars", F.length("text").cast("long"))
 
 
-QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction}
-ORACLES: dict[str, str] = {}
+def op5_merkle_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The archives of all pages against a replica in which the first character of every 97th page's content has changed."""
+    pages = table(spark, sf_dir, "pages")
+    hurt = F.when(F.col("page_id") % 97 == 13, F.concat(F.lit("?"), F.substring("html", 2, 2**31 - 1))).otherwise(F.col("html"))
+    found = warc.audit(warc.archived(pages), warc.archived(pages.withColumn("html", hurt)))
+    return found.select(F.col("key").alias("page_id"), "archive", "number", "offset", "length", "sha256", "intact")
+
+
+QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction, "op5_merkle_fixity": op5_merkle_fixity}
+ORACLES = {
+    "op5_merkle_fixity": r"""
+        WITH records AS (
+            SELECT page_id, CAST(floor(page_id / 1000) AS BIGINT) AS archive,
+                'WARC/1.1' || chr(13) || chr(10) || 'WARC-Type: resource' || chr(13) || chr(10) || 'WARC-Record-ID: <urn:record:' || page_id || '>'
+                || chr(13) || chr(10) || 'WARC-Date: 2024-01-01T00:00:00Z' || chr(13) || chr(10) || 'WARC-Target-URI: ' || coalesce(url, '')
+                || chr(13) || chr(10) || 'Content-Type: text/html' || chr(13) || chr(10) || 'Content-Length: ' || octet_length(encode(coalesce(html, '')))
+                || chr(13) || chr(10) || chr(13) || chr(10) || coalesce(html, '') || chr(13) || chr(10) || chr(13) || chr(10) AS record
+            FROM pages),
+        hashed AS (SELECT page_id, archive, CAST(octet_length(encode(record)) AS BIGINT) AS length, sha256(record) AS sha256 FROM records)
+        SELECT page_id, archive, row_number() OVER w - 1 AS number,
+            CAST(coalesce(sum(length) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS "offset",
+            length, sha256, page_id % 97 <> 13 AS intact
+        FROM hashed WINDOW w AS (PARTITION BY archive ORDER BY page_id, sha256)""",
+}

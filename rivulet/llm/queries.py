@@ -6,7 +6,7 @@ from rivulet import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity, warc
+from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity, urlfilter, warc
 from .common import table
 
 
@@ -51,7 +51,16 @@ def op5_merkle_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select(F.col("key").alias("page_id"), "archive", "number", "offset", "length", "sha256", "intact")
 
 
-QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction, "op5_merkle_fixity": op5_merkle_fixity}
+#: The blocked list: whole hosts by their roots, a folder and a page.
+LISTED_URLS = ["http://spam-farm.example.org/", "http://cheap-pills.example.com/", "http://casino-win.example.com/", "http://ads-track.example.com/", "http://blog.theres.example.com/es/", "https://therha.example.com/en/676"]
+
+
+def op8_bloom_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    urls = spark.createDataFrame([(u,) for u in LISTED_URLS], "url string")
+    return urlfilter.judged(table(spark, sf_dir, "pages"), urls)
+
+
+QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction, "op5_merkle_fixity": op5_merkle_fixity, "op8_bloom_url_filter": op8_bloom_url_filter}
 ORACLES = {
     "op5_merkle_fixity": r"""
         WITH records AS (
@@ -66,4 +75,28 @@ ORACLES = {
             CAST(coalesce(sum(length) OVER (w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS BIGINT) AS "offset",
             length, sha256, page_id % 97 <> 13 AS intact
         FROM hashed WINDOW w AS (PARTITION BY archive ORDER BY page_id, sha256)""",
+    "op8_bloom_url_filter": r"""
+        WITH parts AS (
+            SELECT page_id, CASE WHEN instr(url, '://') > 0 THEN substr(url, instr(url, '://') + 3) END AS rest,
+                split_part(url, '#', 1) AS bare FROM pages),
+        named AS (
+            SELECT page_id, bare, coalesce(lower(regexp_extract(rest, '^[^/?#]*')), '') AS host, coalesce(regexp_extract(split_part(split_part(rest, '?', 1), '#', 1), '/.*$'), '') AS path
+            FROM parts),
+        listed(form) AS (VALUES ('spam-farm.example.org/'), ('cheap-pills.example.com/'), ('casino-win.example.com/'), ('ads-track.example.com/'), ('blog.theres.example.com/es/'), ('therha.example.com/en/676')),
+        ruled AS (
+            SELECT *, regexp_replace(host, '^www\.', '') AS own,
+                CASE WHEN (host = 'example.net' OR host LIKE '%.example.net') AND path LIKE '/en/%' THEN 'example.net/en/'
+                     WHEN (host = 'example.com' OR host LIKE '%.example.com') AND path LIKE '/de/%' THEN 'example.com/de/'
+                     WHEN (host = 'org' OR host LIKE '%.org') AND path LIKE '/fr/%' THEN 'org/fr/'
+                     WHEN (host = 'net' OR host LIKE '%.net') AND path LIKE '/%' THEN 'net/' END AS rule
+            FROM named),
+        hit AS (
+            SELECT DISTINCT page_id FROM ruled, listed
+            WHERE (own = split_part(form, '/', 1) OR own LIKE '%.' || split_part(form, '/', 1))
+            AND (substr(form, instr(form, '/')) IN (path, path || CASE WHEN instr(bare, '?') > 0 THEN substr(bare, instr(bare, '?')) ELSE '' END)
+                OR (form LIKE '%/' AND starts_with(path, substr(form, instr(form, '/'))))))
+        SELECT page_id, host, path, rule,
+            CASE WHEN rule IN ('example.net/en/', 'org/fr/') THEN 'allow' WHEN rule IS NOT NULL THEN 'block'
+                 WHEN hit.page_id IS NOT NULL THEN 'block' ELSE 'allow' END AS verdict
+        FROM ruled LEFT JOIN hit USING (page_id)""",
 }

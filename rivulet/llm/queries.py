@@ -6,7 +6,7 @@ from rivulet import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import extraction, packing, quality, sharding, simhash, syncmers, toxicity, urlfilter, warc
+from . import extraction, packing, quality, segmentation, sharding, simhash, syncmers, toxicity, urlfilter, warc
 from .common import table
 
 
@@ -60,7 +60,11 @@ def op8_bloom_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judged(table(spark, sf_dir, "pages"), urls)
 
 
-QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction, "op5_merkle_fixity": op5_merkle_fixity, "op8_bloom_url_filter": op8_bloom_url_filter}
+def op3_gumbel_segmentations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return segmentation.sampled(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"), with_ids=False)
+
+
+QUERIES = {"op1_sum_of_squares_packing": op1_sum_of_squares_packing, "op2_simhash_pivots": op2_simhash_pivots, "op10_gated_toxicity": op10_gated_toxicity, "op6_quality_outliers": op6_quality_outliers, "op9_hypergeometric_sharding": op9_hypergeometric_sharding, "op4_closed_syncmers": op4_closed_syncmers, "op7_text_to_tag_extraction": op7_text_to_tag_extraction, "op5_merkle_fixity": op5_merkle_fixity, "op8_bloom_url_filter": op8_bloom_url_filter, "op3_gumbel_segmentations": op3_gumbel_segmentations}
 ORACLES = {
     "op5_merkle_fixity": r"""
         WITH records AS (

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..mapping.workload import Batch
-from ..model import TRIPLE_KEY, local
+from ..model import TRIPLE, TRIPLE_KEY, local
 from ..places import delete, fresh
 from ..rules.apply import apply_subclass, distinct_triples, saturate_staged
 from ..schema.closure import closed
@@ -18,7 +18,7 @@ from ..schema.closure import closed
 def saturate_once(instances: DataFrame, schema: set[tuple[str, str, str]], join: str = "broadcast") -> DataFrame:
     """Closes the schema, then one ordered pass over all instances."""
     rows = sorted(closed(set(schema)))
-    return saturate_staged(instances, local(instances.sparkSession, rows, "s string, p string, o string"), join=join, per_rule=True)
+    return saturate_staged(instances, local(instances.sparkSession, rows, "s string, p string, o string"), join=join)
 
 
 class BulkSaturator:
@@ -26,7 +26,6 @@ class BulkSaturator:
 
     def __init__(self, spark: SparkSession, start: str = "raw"):
         self.spark, self.start, self.path = spark, start, fresh(spark, "bulk")
-        self.received: list[DataFrame] = []
         self.schema: set[tuple[str, str, str]] = set()
         self.result: DataFrame | None = None
         self.times_ms: list[int] = []
@@ -35,11 +34,15 @@ class BulkSaturator:
         began, old = time.time(), f"{self.path}/{len(self.times_ms) - 1}"
         self.schema |= set(batch.schema)
         parts = [batch.instances.select(*TRIPLE_KEY)] if batch.instances is not None else []
-        self.received += parts
-        base = self.received if self.start == "raw" else [*([self.result] if self.result is not None else []), *parts]
+        if self.start == "raw":
+            for own in parts:
+                own.write.mode("append").parquet(f"{self.path}/received")
+            base = [self.spark.read.schema(TRIPLE).parquet(f"{self.path}/received")]
+        else:
+            base = [*([self.result] if self.result is not None else []), *parts]
         place = f"{self.path}/{len(self.times_ms)}"
         saturate_once(reduce(DataFrame.unionByName, base), self.schema).write.mode("overwrite").parquet(place)
-        self.result = self.spark.read.parquet(place)
+        self.result = self.spark.read.schema(TRIPLE).parquet(place)
         if self.times_ms:
             delete(self.spark, old)
         self.times_ms.append(round((time.time() - began) * 1000))

@@ -5,9 +5,10 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def longest_chain(low: pd.Series, high: pd.Series) -> int:
     """Edges of the longest path in a group's pairs; cycles end it."""
     after: dict[str, list[str]] = {}
@@ -20,7 +21,7 @@ def longest_chain(low: pd.Series, high: pd.Series) -> int:
     return max((depth(x, frozenset((x,))) for x in after), default=0)
 
 
-@F.udtf(returnType="ancestor string")
+@F.udtf(returnType=T.StructType([T.StructField("ancestor", T.StringType())]))
 class Ancestors:
     """Rows of the classes above one, from the schema's subclass pairs as JSON."""
 

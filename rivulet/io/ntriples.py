@@ -11,6 +11,7 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 #: Fixed values of the line format.
 _IRI, _BLANK, _STRING = r"<([^<>\"{}|^`\\\s]*)>", r"(_:[A-Za-z0-9][A-Za-z0-9_.\-]*)", r"\"((?:[^\"\\\n\r]|\\.)*)\""
@@ -23,7 +24,7 @@ def unescape(text: str) -> str:
     return _ESCAPED.sub(lambda m: chr(int(m[1] or m[2], 16)) if m[1] or m[2] else _ESCAPES.get(m[3], m[3]), text)
 
 
-@F.pandas_udf("string")
+@F.pandas_udf(T.StringType())
 def nt_unescape(x: pd.Series) -> pd.Series:
     return x.map(lambda t: t if t is None or "\\" not in t else unescape(t))
 

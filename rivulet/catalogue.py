@@ -305,7 +305,7 @@ _final("incremental_shuffled_order_final", lambda spark, sf: run(spark, sf, "w3
 _W1 = sql.streamed()
 _BATCHES = "(SELECT i AS batch_id FROM range(16) t(i))"
 _BEFORE = f"(SELECT batch_id, count(sat.b) AS n FROM {_BATCHES} x LEFT JOIN sat ON sat.b < batch_id GROUP BY batch_id)"
-_FETCHED = f"(SELECT x.batch_id, count(DISTINCT (k.s, k.p, k.o)) AS n FROM {_BATCHES} x LEFT JOIN {sql.NST_KEYS} n USING (batch_id) LEFT JOIN {sql.KEYED} k ON k.kind = n.kind AND k.key = n.key AND k.b < x.batch_id GROUP BY x.batch_id)"
+_FETCHED = f"(SELECT x.batch_id, count(DISTINCT k.s || '|' || k.p || '|' || k.o) AS n FROM {_BATCHES} x LEFT JOIN {sql.NST_KEYS} n USING (batch_id) LEFT JOIN {sql.KEYED} k ON k.kind = n.kind AND k.key = n.key AND k.b < x.batch_id GROUP BY x.batch_id)"
 
 
 @registered("incremental_new_per_batch", f"{_W1} SELECT b AS batch_id, count(*) AS n_new FROM sat GROUP BY b")

@@ -38,7 +38,7 @@ class IncrementalSaturator:
 
     keys: "nst", fetch by all new schema triples' subjects, or "frontier", by those received and not known before, which is
     enough since the store is saturated. retrieval: "index" or "scan". dedup: "batch", repeats are removed within a batch, or "global", triples
-    that are stored already aren't stored again. prune_rules: apply only the rules that the new schema triples' kinds can
+    that are stored already aren't stored again; a report's n_fetched counts rows, so repeats too where they are stored. prune_rules: apply only the rules that the new schema triples' kinds can
     trigger. on_meta: what to do with schema triples about the vocabulary: "quarantine" or "fail".
     """
 
@@ -119,9 +119,6 @@ class IncrementalSaturator:
             t = time.time()
             if found.places:
                 fetched = fetch(self.spark, self.path, before, keys, found if self.retrieval == "index" else None, report.n_store_before)
-                if self.dedup == "batch":
-                    fetched = fetched.dropDuplicates(TRIPLE_KEY)
-                    report.n_fetched = fetched.count()
                 parts.append(self._derived(fetched, nst).withColumn("origin", F.lit("E")))
             report.t_load_ms = ms(t)
 

@@ -77,22 +77,33 @@ class Lattices:
         self.weight = {i: -log(2 + i - least) for i in self.pieces.values()}
         self.byte_weight = -log(2 + m.get_piece_size())
         self.longest = max(map(len, self.pieces))
-        #: By length: sorted hashes of the pieces, and the pieces and weights in that order.
+        #: By length: sorted hashes of all beginnings of pieces, and the piece (-1: none ends there) and its weight in that order.
         self.hashed: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = [(np.zeros(0, np.uint64),) * 3]
         for n in range(1, self.longest + 1):
-            own = [(p, i) for p, i in self.pieces.items() if len(p) == n]
-            codes = np.frombuffer("".join(p for p, _ in own).encode("utf-32-le"), "<u4").astype(np.uint64).reshape(-1, n)
+            own = list({p[:n] for p in self.pieces if len(p) >= n})
+            codes = np.frombuffer("".join(own).encode("utf-32-le"), "<u4").astype(np.uint64).reshape(-1, n)
             h = np.zeros(len(own), np.uint64)
             for j in range(n):
                 h = h * _M1 + codes[:, j]
-            order, ids = np.argsort(h), np.array([i for _, i in own], np.int32)
-            self.hashed.append((h[order], ids[order], np.array([self.weight[i] for i in ids[order].tolist()])))
+            order = np.argsort(h)
+            ids = np.array([self.pieces.get(own[i], -1) for i in order.tolist()], np.int32)
+            self.hashed.append((h[order], ids, np.array([self.weight.get(i, -np.inf) for i in ids.tolist()])))
         self.clear()
 
     def clear(self) -> None:
         self.known: dict[str, int] = {}
         self.first, self.piece, self.to, self.log_q, self.upto = _Grown("i8"), _Grown("i4"), _Grown("i8"), _Grown("f8"), _Grown("f8")
 
+    def mark(self) -> tuple[int, ...]:
+        return len(self.known), *(x.n for x in (self.first, self.piece, self.to, self.log_q, self.upto))
+
+    def back(self, mark: tuple[int, ...]) -> None:
+        """Forgets what has come since a mark: the first stretches, mostly frequent ones, stay."""
+        for _ in range(len(self.known) - mark[0]):
+            self.known.popitem()
+        for held, n in zip((self.first, self.piece, self.to, self.log_q, self.upto), mark[1:]):
+            held.n = n
+
     def _add_many(self, stretches: list[str]) -> list[int]:
         """The first nodes of stretches of at most LONG characters."""
         sizes = np.array([len(s) for s in stretches])
@@ -101,17 +112,17 @@ class Lattices:
         n, base, arc_base = len(codes), self.first.n, self.piece.n
         left = np.repeat(np.cumsum(sizes), sizes) - np.arange(n)
         piece, weight = np.full((n, self.longest), -1, np.int32), np.full((n, self.longest), -np.inf)
-        h = np.zeros(n, np.uint64)
+        # Places at which a piece can still go on.
+        at, h = np.arange(n), np.zeros(n, np.uint64)
         for size in range(1, self.longest + 1):
-            h = h * _M1 + np.roll(codes, 1 - size)
-            at = np.flatnonzero(left >= size)
+            long = left[at] >= size
+            at, h = at[long], h[long]
+            h = h * _M1 + codes[at + (size - 1)]
             keys, ids, weights = self.hashed[size]
-            if not len(at) or not len(keys):
-                continue
-            k = np.minimum(np.searchsorted(keys, h[at]), len(keys) - 1)
-            same = keys[k] == h[at]
-            piece[at[same], size - 1] = ids[k[same]]
-            weight[at[same], size - 1] = weights[k[same]]
+            k = np.minimum(np.searchsorted(keys, h), len(keys) - 1)
+            on = keys[k] == h
+            at, h, k = at[on], h[on], k[on]
+            piece[at, size - 1], weight[at, size - 1] = ids[k], weights[k]
         chained: list[tuple[int, bytes]] = []
         for i in np.flatnonzero(piece[:, 0] < 0).tolist():
             spelt = text[i].encode("utf-8", "surrogatepass")
@@ -300,8 +311,7 @@ def _truncated(mass: np.ndarray, bound: float, u: np.ndarray) -> np.ndarray:
 
 def sample(lat: Lattices, texts: list[str], keys: np.ndarray, k: int = SAMPLES) -> list[list[tuple[np.ndarray, float, float, float]]]:
     """Per text its segmentations in falling order: ids, log_prob, perturbed value, inclusion score."""
-    if len(lat.known) > CACHED_STRETCHES:
-        lat.clear()
+    mark = lat.mark()
     stretches = [STRETCHES.findall(marked(t)) for t in texts]
     count = np.array([len(s) for s in stretches], np.int64)
     begin = np.cumsum(count) - count
@@ -362,7 +372,9 @@ def sample(lat: Lattices, texts: list[str], keys: np.ndarray, k: int = SAMPLES)
     for s in searches:
         left = s.next()
         kappa = left[2] if left else -np.inf
-        out.append([(lat.piece.data[p["arcs"]], p["log_prob"], p["gumbel"], 1.0 if kappa == -np.inf else float(-np.expm1(-np.exp(min(p["log_prob"] - kappa, 700.0))))) for p in s.paths])
+        out.append([(lat.piece.data[p["arcs"]].copy(), p["log_prob"], p["gumbel"], 1.0 if kappa == -np.inf else float(-np.expm1(-np.exp(min(p["log_prob"] - kappa, 700.0))))) for p in s.paths])
+    if len(lat.known) > CACHED_STRETCHES:
+        lat.back(mark)
     return out
 
 

@@ -536,7 +536,7 @@ def _(spark, sf):
     return reports.rollup(stream_run(spark, sf).dataset_at())
 
 
-@registered("report_cube", f"{_W1} SELECT b AS batch_id, kind, count(*) AS n FROM {sql.KEYED} GROUP BY CUBE (b, kind)")
+@registered("report_cube", f"{_W1} SELECT coalesce(b, -1) AS batch_id, coalesce(kind, 'all') AS kind, count(*) AS n FROM {sql.KEYED} GROUP BY CUBE (b, kind)")
 def _(spark, sf):
     return reports.cube(stream_run(spark, sf).manifest())
 

@@ -45,8 +45,8 @@ def rollup(df: DataFrame) -> DataFrame:
 
 
 def cube(entries: DataFrame) -> DataFrame:
-    """Stored rows by batch and kind in all combinations; entries: manifest rows."""
-    return entries.cube("batch_id", "kind").agg(F.sum("n_rows").alias("n"))
+    """Stored rows by batch and kind in all combinations, -1 and all standing for any; entries: manifest rows."""
+    return entries.cube("batch_id", "kind").agg(F.sum("n_rows").alias("n")).select(F.coalesce("batch_id", F.lit(-1).cast("long")).alias("batch_id"), F.coalesce("kind", F.lit("all")).alias("kind"), "n")
 
 
 def kinds_wide(entries: DataFrame) -> DataFrame:

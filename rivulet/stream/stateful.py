@@ -19,7 +19,7 @@ class _Types(StatefulProcessor):
         self.above = above
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.seen = handle.getMapState("seen", "cls string", "known boolean")
+        self.seen = handle.getMapState("seen", "class_name string", "known boolean")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer) -> Iterator[pd.DataFrame]:
         out = []

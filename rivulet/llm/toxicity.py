@@ -31,7 +31,7 @@ from .common import text_batches
 WINDOW, STRIDE, SAMPLE_ROWS, CLEAN_SHARE, THRESHOLD = 64, 48, 600, 3, 0.7
 WORD_SIZE, CHAR_SIZE, HIDDEN, ATTENTION, CHAR_BUCKETS, GRAMS = 8, 8, 8, 8, 1 << 15, (3, 4, 5)
 DECAY = 0.02
-CACHED_WORDS, WINDOWS_AT_ONCE = 300_000, 2048
+CACHED_WORDS, PART_WORDS, WINDOWS_AT_ONCE = 300_000, 20_000, 2048
 EDGES = re.compile(r"^[^\w]+|[^\w]+$")
 
 
@@ -78,7 +78,7 @@ class GatedNetwork:
             table[:, j] = np.where(left >= n, (hashed >> np.uint64(40)) % np.uint64(CHAR_BUCKETS), -1)
         inside = table >= 0
         per_word = np.add.reduceat(inside.sum(1), np.cumsum(sizes) - sizes)
-        return table[inside], per_word
+        return table[inside].astype(np.int32), per_word
 
     def rows(self, words: list[str]) -> np.ndarray:
         """Rows of the word table."""
@@ -158,6 +158,28 @@ class GatedNetwork:
         return g, dx, float(-np.mean(y * np.log(prob + 1e-7) + (1 - y) * np.log(1 - prob + 1e-7)))
 
 
+def logits_of(net: GatedNetwork, found: list[np.ndarray], table: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Logits of all windows of texts, and the number of the text of each; found: rows of the texts' words in the tables of gate inputs."""
+    starts = [windows(len(ids)) for ids in found]
+    owner = np.repeat(np.arange(len(found)), [len(s) for s in starts])
+    first = np.cumsum([0, *map(len, found)])
+    flat = np.concatenate([*found, np.zeros(WINDOW, np.int32)])
+    begin = np.concatenate(starts) + first[owner]
+    size = np.minimum(WINDOW, first[owner + 1] - begin)
+    out = np.empty(len(owner), np.float32)
+    for at in range(0, len(owner), WINDOWS_AT_ONCE):
+        part = slice(at, at + WINDOWS_AT_ONCE)
+        steps = np.arange(max(1, int(size[part].max())))[:, None]
+        mask = (steps < size[part]).astype(np.float32)[:, :, None]
+        ids = np.where(mask[:, :, 0] > 0, flat[np.minimum(begin[part] + steps, len(flat) - 1)], 0)
+        if not len(table["f"]):
+            gates = [np.zeros((*ids.shape, 3 * HIDDEN), np.float32)] * 2
+        else:
+            gates = [table[d].take(ids.ravel(), 0).reshape(*ids.shape, -1) for d in "fb"]
+        out[part] = net.forward(*gates, mask)
+    return out, owner
+
+
 class Scorer:
     """Scores texts; remembers the gate inputs of frequent words."""
 
@@ -183,29 +205,11 @@ class Scorer:
                 base = len(self.rows)
                 self.rows.update((w, base + i) for w, i in new.items())
                 self.table = table
-        return [np.array(ids, np.int64) for ids in found], table
+        return [np.array(ids, np.int32) for ids in found], table
 
     def window_logits(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
         """Logits of all windows of the texts, and the number of the text of each."""
-        found, table = self._ids(texts)
-        starts = [windows(len(ids)) for ids in found]
-        owner = np.repeat(np.arange(len(texts)), [len(s) for s in starts])
-        first = np.cumsum([0, *map(len, found)])
-        flat = np.concatenate([*found, np.zeros(WINDOW, np.int64)])
-        begin = np.concatenate(starts) + first[owner]
-        size = np.minimum(WINDOW, first[owner + 1] - begin)
-        out = np.empty(len(owner), np.float32)
-        for at in range(0, len(owner), WINDOWS_AT_ONCE):
-            part = slice(at, at + WINDOWS_AT_ONCE)
-            steps = np.arange(max(1, int(size[part].max())))[:, None]
-            mask = (steps < size[part]).astype(np.float32)[:, :, None]
-            ids = np.where(mask[:, :, 0] > 0, flat[np.minimum(begin[part] + steps, len(flat) - 1)], 0)
-            if not len(table["f"]):
-                gates = [np.zeros((*ids.shape, 3 * HIDDEN), np.float32)] * 2
-            else:
-                gates = [table[d].take(ids.ravel(), 0).reshape(*ids.shape, -1) for d in "fb"]
-            out[part] = self.net.forward(*gates, mask)
-        return out, owner
+        return logits_of(self.net, *self._ids(texts))
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
         if not texts:
@@ -219,14 +223,35 @@ class Scorer:
 def train(texts: list[str | None], labels: np.ndarray, steps_each: int = 160, batch: int = 96, rate: float = 0.01, seed: int = 7) -> GatedNetwork:
     """Fits the network, in steps_each batches at least in either phase; texts and labels are the sample, in a fixed order."""
     rng = np.random.default_rng(seed)
-    words = [(t or "").lower().split() for t in texts]
-    seen = Counter(w for own in words for w in {EDGES.sub("", w) or w for w in own})
-    net = GatedNetwork({w: i + 1 for i, w in enumerate(sorted(w for w, n in seen.items() if n > 1))}, seed)
     number: dict[str, int] = {}
-    ids = [np.array([number.setdefault(w, len(number)) for w in own], np.int64) for own in words]
+    ids = [np.array([number.setdefault(w, len(number)) for w in (t or "").lower().split()], np.int32) for t in texts]
     bare = [EDGES.sub("", w) or w for w in number] or [""]
-    all_rows, (all_grams, n_grams) = net.rows(bare), net.grams(bare)
+    del number
+    among = np.zeros(len(bare), np.int64)
+    for own in ids:
+        among[np.unique(own)] += 1
+    seen: Counter = Counter()
+    for w, n in zip(bare, among.tolist()):
+        seen[w] += n
+    net = GatedNetwork({w: i + 1 for i, w in enumerate(sorted(w for w, n in seen.items() if n > 1))}, seed)
+    del seen
+    moments = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in net.p.items()}
+    step = 0
+    # Words are taken in parts, so that their grams' hashes don't lie in memory all at once.
+    parts = [net.grams(bare[at : at + PART_WORDS]) for at in range(0, len(bare), PART_WORDS)]
+    all_rows, all_grams, n_grams = net.rows(bare), np.concatenate([g for g, _ in parts]), np.concatenate([n for _, n in parts])
+    del parts, bare
     first_gram = np.cumsum(n_grams) - n_grams
+
+    def gate_tables() -> dict[str, np.ndarray]:
+        table = {d: np.empty((len(all_rows), 3 * HIDDEN), np.float32) for d in "fb"}
+        for at in range(0, len(all_rows), PART_WORDS):
+            own, low = slice(at, at + PART_WORDS), first_gram[at]
+            x = net.vectors(all_rows[own], all_grams[low : low + n_grams[own].sum()], n_grams[own])
+            for d in "fb":
+                table[d][own] = x @ net.p[f"x{d}"] + net.p[f"c{d}"]
+        return table
+
     weak_epochs = max(4, -(-steps_each * batch // sum(min(3, len(windows(len(x)))) for x in ids)))
     epochs = weak_epochs + max(4, -(-steps_each * batch // (2 * len(ids))))
     moments = {k: [np.zeros_like(v), np.zeros_like(v)] for k, v in net.p.items()}
@@ -234,7 +259,7 @@ def train(texts: list[str | None], labels: np.ndarray, steps_each: int = 160, ba
     for epoch in range(epochs):
         chosen: list[tuple[int, int]] = []
         if epoch >= weak_epochs:
-            logits, owner = Scorer(net).window_logits(texts)
+            logits, owner = logits_of(net, ids, gate_tables())
             begins = np.concatenate([windows(len(x)) for x in ids])
             order = np.lexsort((-logits, owner))
             lead = order[np.r_[True, owner[order][1:] != owner[order][:-1]]]

@@ -4,8 +4,9 @@ Texts are read as shingles of five words. Texts of equal or near SimHash fingerp
 a Jaccard similarity of 0.8 differ in about ten of 64 fingerprint bits, far beyond a radius that pivots can search without
 loss, so texts that share all six minima of one of BANDS bands are compared too: by the share of equal bytes among SKETCH min-hashes,
 corrected for chance, with a margin for its standard error. Texts with equal sketches are one node. In bands' buckets of at most
-FULL_BUCKET nodes all pairs are compared; in larger ones every node with the bucket's hub, which differs from band to
-band, and those that are unlike it among themselves again, until none are left. Groups are connected components.
+FULL_BUCKET nodes all pairs are compared; in larger ones every node with the bucket's hub, which differs from bucket to
+bucket, and then likewise the nodes that share one of the FURTHER next bands as well. So the number of comparisons is in proportion to the
+nodes, and copies of copies meet many hubs. Groups are connected components.
 
 Defined cases: null or empty texts are alike; rows of one doc_id are one document, which stays or goes whole; rows without an
 id stay; of a group the lowest doc_id stays; an empty table gives no rows; all columns pass.
@@ -17,7 +18,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import simhash
@@ -25,7 +26,7 @@ from .common import staged, text_batches
 from .graph import components
 
 WORDS, SIMILARITY, MARGIN = 5, 0.8, 0.03
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 21, 6, 24
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET, FURTHER = 256, 21, 6, 24, 2
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
@@ -80,28 +81,25 @@ def _alike(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return pairs.join(x, "a").join(y, "b").select(*pairs.columns, "sa", "sb").mapInArrow(run, f"{fields}, alike boolean")
 
 
-def _hubs(members: DataFrame) -> DataFrame:
-    """a, b, band, key: every member of a bucket (band, key, node) but the hub, and the hub."""
-    hub = members.groupBy("band", "key").agg(F.min_by("node", F.xxhash64("node", "band")).alias("hub"))
-    return members.join(hub, ["band", "key"]).filter("node <> hub").select(F.col("node").alias("a"), F.col("hub").alias("b"), "band", "key")
+def _pairs(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Pairs to compare from buckets (key, node), and the rows of those too large for all pairs: these give each node with the bucket's hub."""
+    size = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min_by("node", F.xxhash64("node", "key")).alias("hub")).filter("n > 1")
+    met = staged(keyed.join(size, "key"))
+    few, many = met.filter(F.col("n") <= FULL_BUCKET), met.filter(F.col("n") > FULL_BUCKET)
+    x, y = few.alias("x"), few.alias("y")
+    all_pairs = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.node") < F.col("y.node"))).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
+    star = many.filter("node <> hub").select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
+    return all_pairs.unionByName(star), many
 
 
 def links(nodes: DataFrame) -> DataFrame:
     """Pairs a, b of nodes (node, sketch, bands; staged) that are alike."""
-    keyed = nodes.select("node", F.posexplode("bands").alias("band", "key"))
-    size = keyed.groupBy("band", "key").agg(F.count("*").alias("n")).filter("n > 1")
-    keyed = staged(keyed.join(size, ["band", "key"]))
-    few = keyed.filter(F.col("n") <= FULL_BUCKET)
-    x, y = few.alias("x"), few.alias("y")
-    pairs = x.join(y, (F.col("x.band") == F.col("y.band")) & (F.col("x.key") == F.col("y.key")) & (F.col("x.node") < F.col("y.node"))).select(F.col("x.node").alias("a"), F.col("y.node").alias("b")).distinct()
-    found = _alike(pairs, nodes).filter("alike").select("a", "b")
-    rest = staged(keyed.filter(F.col("n") > FULL_BUCKET).select("band", "key", "node"))
-    while not rest.isEmpty():
-        star = _hubs(rest)
-        told = staged(star.join(_alike(star.select("a", "b").distinct(), nodes), ["a", "b"]))
-        found = found.unionByName(told.filter("alike").select("a", "b"))
-        rest = staged(told.filter(~F.col("alike")).select("band", "key", F.col("a").alias("node")))
-    return found
+    keyed = nodes.select("node", "bands", F.posexplode("bands").alias("band", "own")).select("node", F.xxhash64("band", "own").alias("key"), "band", "bands")
+    wide = F.transform(F.sequence(F.lit(1), F.lit(FURTHER)), lambda i: F.xxhash64("key", i, F.get("bands", (F.col("band") + i) % BANDS)))
+    keyed = keyed.select("node", "key", wide.alias("further"))
+    first, many = _pairs(keyed)
+    second, _ = _pairs(many.select("node", F.explode("further").alias("key")))
+    return _alike(first.unionByName(second).distinct(), nodes).filter("alike").select("a", "b")
 
 
 def groups(docs: DataFrame) -> DataFrame:

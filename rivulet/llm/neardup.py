@@ -2,11 +2,15 @@
 
 Texts are read as shingles of five words. Texts of equal or near SimHash fingerprints are linked as in `simhash`. Two texts with
 a Jaccard similarity of 0.8 differ in about ten of 64 fingerprint bits, far beyond a radius that pivots can search without
-loss, so texts that share all six minima of one of BANDS bands are compared too: by the share of equal bytes among SKETCH min-hashes,
-corrected for chance, with a margin for its standard error. Texts with equal sketches are one node. In bands' buckets of at most
-FULL_BUCKET nodes all pairs are compared; in larger ones every node with the bucket's hub, which differs from bucket to
-bucket, and then likewise the nodes that share one of the FURTHER next bands as well. So the number of comparisons is in proportion to the
-nodes, and copies of copies meet many hubs. Groups are connected components.
+loss, so texts that share all six minima of one of BANDS bands meet too, and are linked if their sets of shingles reach the similarity.
+Texts with equal sets are one node.
+
+In bands' buckets of at most FULL_BUCKET nodes all pairs are compared; in larger ones every node with the bucket's hub, which differs from
+bucket to bucket, and then likewise the nodes that share one of the FURTHER next bands as well. Groups are connected components.
+
+Pairs whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
+similarity) are dropped; the others are decided by their sets, which are made again from the texts of those documents alone, for
+blocks of about SETS of them that are close to each other.
 
 Defined cases: null or empty texts are alike; rows of one doc_id are one document, which stays or goes whole; rows without an
 id stay; of a group the lowest doc_id stays; an empty table gives no rows; all columns pass.
@@ -18,6 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -25,8 +30,10 @@ from . import simhash
 from .common import staged, text_batches
 from .graph import components
 
-WORDS, SIMILARITY, MARGIN = 5, 0.8, 0.03
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET, FURTHER = 256, 21, 6, 24, 2
+WORDS, SIMILARITY, LEAST = 5, 0.8, 0.7
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET, FURTHER = 256, 42, 6, 24, 2
+#: Nodes of a block whose sets are compared at once.
+SETS = 256
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
@@ -46,39 +53,63 @@ def minima(hashes: np.ndarray) -> np.ndarray:
     return low
 
 
+def _node(shingles: np.ndarray) -> int:
+    """The number of a sorted set of shingle hashes."""
+    return int(np.uint64(xxhash.xxh64_intdigest(shingles.astype("<u8").tobytes(), 42)).astype(np.int64))
+
+
 def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, fp (SimHash), sketch (a byte of each minimum), bands (hashes of the bands) of every row."""
+    """doc_id, node (number of the set of shingles), fp (SimHash), sketch (a byte of each minimum), bands (hashes of the bands) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mix = np.random.default_rng(5).integers(1, 1 << 62, BAND_ROWS, np.uint64) | np.uint64(1)
         for batch in text_batches(batches):
-            prints, marks, bands = [], [], []
+            numbers, prints, marks, bands = [], [], [], []
             for text in batch.column(1).to_pylist():
                 hashes = simhash.shingle_hashes(text, WORDS)
-                low = minima(hashes)
+                shingles = np.unique(hashes)
+                low = minima(shingles)
+                numbers.append(_node(shingles))
                 prints.append(simhash.fingerprint(hashes))
                 marks.append(low.astype(np.uint8).tobytes())
                 bands.append((low[: BANDS * BAND_ROWS].reshape(BANDS, BAND_ROWS).astype(np.uint64) * mix).sum(1, dtype=np.uint64).view(np.int64))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(prints, pa.int64()), pa.array(marks, pa.binary()), pa.array(bands, pa.list_(pa.int64()))], names=["doc_id", "fp", "sketch", "bands"])
+            columns = [batch.column(0), pa.array(numbers, pa.int64()), pa.array(prints, pa.int64()), pa.array(marks, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "node", "fp", "sketch", "bands"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node bigint, fp bigint, sketch binary, bands array<bigint>")
+
+
+def _sets(docs: DataFrame) -> DataFrame:
+    """node, shingles (sorted hashes) of every row."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in text_batches(batches):
+            found = [np.unique(simhash.shingle_hashes(text, WORDS)) for text in batch.column(0).to_pylist()]
+            yield pa.RecordBatch.from_arrays([pa.array([_node(x) for x in found], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], names=["node", "shingles"])
+
+    return docs.select("text").mapInArrow(run, "node bigint, shingles binary")
+
+
+def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
+    """Estimated similarities of sketches, row by row."""
+    return ((one == two).mean(1) - 1 / 256) / (1 - 1 / 256)
+
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, fp bigint, sketch binary, bands array<bigint>")
+def _bytes(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, SKETCH)
 
 
-def _alike(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """pairs (a, b, ...) with alike: whether their sketches reach the similarity."""
+def _close(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Those of pairs (a, b) whose sketches may belong to alike texts."""
     x = nodes.select(F.col("node").alias("a"), F.col("sketch").alias("sa"))
     y = nodes.select(F.col("node").alias("b"), F.col("sketch").alias("sb"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        least = SIMILARITY - MARGIN
         for batch in batches:
-            k = len(batch.schema) - 2
-            one, two = (np.frombuffer(b"".join(batch.column(k + i).to_pylist()), np.uint8).reshape(-1, SKETCH) for i in (0, 1))
-            equal = ((one == two).mean(1) - 1 / 256) / (1 - 1 / 256)
-            yield pa.RecordBatch.from_arrays([*batch.columns[:k], pa.array(equal >= least)], names=[*batch.schema.names[:k], "alike"])
+            stays = pa.array(_shares(_bytes(batch.column(2)), _bytes(batch.column(3))) >= LEAST)
+            yield batch.select(["a", "b"]).filter(stays)
 
-    fields = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in pairs.schema)
-    return pairs.join(x, "a").join(y, "b").select(*pairs.columns, "sa", "sb").mapInArrow(run, f"{fields}, alike boolean")
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint")
 
 
 def _pairs(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
@@ -92,26 +123,79 @@ def _pairs(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
     return all_pairs.unionByName(star), many
 
 
-def links(nodes: DataFrame) -> DataFrame:
-    """Pairs a, b of nodes (node, sketch, bands; staged) that are alike."""
+def candidates(nodes: DataFrame) -> DataFrame:
+    """Pairs a, b of nodes (node, sketch, bands; staged) to compare."""
     keyed = nodes.select("node", "bands", F.posexplode("bands").alias("band", "own")).select("node", F.xxhash64("band", "own").alias("key"), "band", "bands")
     wide = F.transform(F.sequence(F.lit(1), F.lit(FURTHER)), lambda i: F.xxhash64("key", i, F.get("bands", (F.col("band") + i) % BANDS)))
     keyed = keyed.select("node", "key", wide.alias("further"))
     first, many = _pairs(keyed)
     second, _ = _pairs(many.select("node", F.explode("further").alias("key")))
-    return _alike(first.unionByName(second).distinct(), nodes).filter("alike").select("a", "b")
+    return first.unionByName(second).distinct()
+
+
+def _joined(a: np.ndarray, b: np.ndarray, sets: list[np.ndarray]) -> list[tuple[int, int]]:
+    """Pairs out of (a, b), places in sets, that are alike, as many as join all that are."""
+    sizes = np.array([len(x) for x in sets])
+    ends = np.cumsum(sizes)
+    numbers = np.unique(np.concatenate(sets), return_inverse=True)[1] if len(sets) else np.empty(0, np.int64)
+    own = [numbers[e - n : e] for n, e in zip(sizes, ends)]
+    seen = np.zeros(int(numbers.max(initial=-1)) + 1, bool)
+    group, out = np.arange(len(sets)), []
+    order = np.argsort(a, kind="stable")
+    for at in np.split(order, np.flatnonzero(np.diff(a[order])) + 1) if len(order) else []:
+        i = a[at[0]]
+        seen[own[i]] = True
+        for j in b[at]:
+            # The sizes alone can show that a pair isn't alike.
+            if group[i] == group[j] or min(sizes[i], sizes[j]) < SIMILARITY * max(sizes[i], sizes[j]):
+                continue
+            both = int(np.count_nonzero(seen[own[j]]))
+            if both >= SIMILARITY * (sizes[i] + sizes[j] - both):
+                out.append((i, j))
+                group[group == group[j]] = group[i]
+        seen[own[i]] = False
+    return out
+
+
+def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """Those of pairs (a, b; distinct, staged) whose sets of shingles reach the similarity, as far as they join more than others do.
+
+    Nodes that pairs connect lie together: small groups of them share a key, large ones are dealt to blocks, and each two blocks have a key.
+    """
+    label = staged(components(pairs))
+    size = label.groupBy("label").agg(F.ceil(F.count("*") / SETS).alias("blocks"))
+    packs = max(1, -(-label.count() // SETS))
+    place = staged(label.join(size, "label").withColumn("block", F.pmod(F.xxhash64("node", F.lit(9)), "blocks")))
+    end = lambda c: place.select(F.col("node").alias(c), F.col("block").alias(f"{c}_block"))
+    low, high = F.least("a_block", "b_block"), F.greatest("a_block", "b_block")
+    key = F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("label"), F.lit(packs))).otherwise(F.xxhash64("label", low, high))
+    keyed = pairs.join(place.select(F.col("node").alias("a"), "label", "blocks", F.col("block").alias("a_block")), "a").join(end("b"), "b")
+    keyed = staged(keyed.select(key.alias("key"), "a", "b"))
+    needed = keyed.select(F.col("key").alias("at"), F.explode(F.array("a", "b")).alias("node")).distinct()
+    ids = nodes.join(label.select("node"), "node", "left_semi").select(F.col("first").alias("doc_id"))
+    sets = staged(_sets(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi")).dropDuplicates(["node"]))
+
+    def run(pairs: pa.Table, held: pa.Table) -> pa.Table:
+        node, order = np.unique(held["node"].to_numpy(), return_index=True)
+        sets = held["shingles"].to_pylist()
+        a, b = (np.searchsorted(node, pairs[c].to_numpy()) for c in ("a", "b"))
+        found = _joined(a, b, [np.frombuffer(sets[k], np.uint64) for k in order])
+        return pa.table({c: pa.array([int(node[p[k]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
+
+    held = needed.join(sets, "node").select("at", "node", "shingles")
+    return keyed.groupBy("key").cogroup(held.groupBy("at")).applyInArrow(run, "a bigint, b bigint")
 
 
 def groups(docs: DataFrame) -> DataFrame:
     """doc_id, component_id (the lowest doc_id of the group) of every row with an id."""
-    rows = staged(sketches(docs).filter("doc_id is not null").withColumn("node", F.xxhash64("sketch")))
+    rows = staged(sketches(docs.filter("doc_id is not null")))
     nodes = staged(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")))
     # Texts with near fingerprints: the lowest node of a fingerprint stands for it.
     prints = staged(rows.groupBy("fp").agg(F.min("node").alias("lead")))
     same = rows.select("fp", "node").distinct().join(prints, "fp").filter("node <> lead").select(F.col("node").alias("a"), F.col("lead").alias("b"))
     lead = lambda c: prints.select(F.col("fp").alias(c), F.col("lead").alias(f"n{c}"))
     near = simhash.links(prints.select("fp")).join(lead("a"), "a").join(lead("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
-    label = components(links(nodes).unionByName(same).unionByName(near))
+    label = components(_alike(staged(_close(candidates(nodes), nodes)), nodes, docs).unionByName(same).unionByName(near))
     named = nodes.select("node", "first").join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
     least = named.groupBy("label").agg(F.min("first").alias("component_id"))
     return rows.select("doc_id", "node").join(named.select("node", "label").join(least, "label"), "node").select("doc_id", "component_id")

@@ -165,6 +165,41 @@ def test_near_duplicates_of_five_words(spark):
     assert kept == set(first.values())
 
 
+def brute_force_groups(texts: dict[int, str]) -> dict[int, int]:
+    """The lowest id of each text's group: all pairs by the Jaccard similarity of five-word shingles, or fingerprints within two bits."""
+    sets = {d: set(simhash.shingle_hashes(x, 5).tolist()) for d, x in texts.items()}
+    prints = {d: simhash.fingerprint(simhash.shingle_hashes(x, 5)) for d, x in texts.items()}
+    low = {d: d for d in texts}
+    for i in sorted(texts):
+        for j in sorted(texts):
+            both = len(sets[i] & sets[j]) if i < j else 0
+            if i < j and low[i] != low[j] and (5 * both >= 4 * (len(sets[i]) + len(sets[j]) - both) or ((prints[i] ^ prints[j]) & (2**64 - 1)).bit_count() <= 2):
+                old, new = max(low[i], low[j]), min(low[i], low[j])
+                low = {d: new if x == old else x for d, x in low.items()}
+    return low
+
+
+def edited(rng: random.Random, words: list[str], n: int) -> str:
+    """A copy with n spread words replaced: each takes five shingles out of the common ones."""
+    own = list(words)
+    for at in rng.sample(range(2, len(own) - 2, 5), n):
+        own[at] = f"new{rng.randrange(10**9)}"
+    return " ".join(own)
+
+
+def test_near_duplicates_around_the_similarity(spark):
+    """Pairs a little above and below 0.8, which estimates can't tell apart."""
+    rng = random.Random(13)
+    texts = {}
+    for _ in range(90):
+        words = text_of(rng, 300, 50000).split()
+        for x in (" ".join(words), edited(rng, words, rng.choice([6, 7, 8]))):
+            texts[len(texts)] = x
+    found = {r["doc_id"]: r["component_id"] for r in neardup.groups(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect()}
+    want = brute_force_groups(texts)
+    assert found == want and 110 < len(set(want.values())) < 170
+
+
 def test_segmentation_probabilities():
     lat = segmentation.Lattices(PIECES)
     text, n = "ab cé\n", 4000

@@ -5,8 +5,10 @@ a Jaccard similarity of 0.8 differ in about ten of 64 fingerprint bits, far beyo
 loss, so texts that share all six minima of one of BANDS bands meet too, and are linked if their sets of shingles reach the similarity.
 Texts with equal sets are one node.
 
-In bands' buckets of at most FULL_BUCKET nodes all pairs are compared; in larger ones every node with the bucket's hub, which differs from
-bucket to bucket, and then likewise the nodes that share one of the FURTHER next bands as well. Groups are connected components.
+The search has two passes. In the first, bands' buckets of at most FULL_BUCKET nodes give all pairs, larger ones each node with the
+bucket's hub; most copies are joined by that. In the second, the larger buckets give all remaining pairs: those of nodes that the first
+pass didn't join, met in blocks of about BLOCK nodes. Pairs within a group need no comparison, as only groups are asked for, so a large
+bucket costs its square only where its texts are unlike. Groups are connected components.
 
 Pairs whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
 similarity) are dropped; the others are decided by their sets, which are made again from the texts of those documents alone, for
@@ -31,9 +33,9 @@ from .common import staged, text_batches
 from .graph import components
 
 WORDS, SIMILARITY, LEAST = 5, 0.8, 0.7
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET, FURTHER = 256, 42, 6, 24, 2
-#: Nodes of a block whose sets are compared at once.
-SETS = 256
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 42, 6, 24
+#: Nodes of a block whose sketches, or whose sets, are compared at once.
+BLOCK, SETS = 1024, 256
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
@@ -112,25 +114,49 @@ def _close(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
     return pairs.join(x, "a").join(y, "b").select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint")
 
 
-def _pairs(keyed: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """Pairs to compare from buckets (key, node), and the rows of those too large for all pairs: these give each node with the bucket's hub."""
+def _pairs(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Pairs a, b of nodes for the first pass, and the rows (key, node) of the buckets too large for all pairs."""
+    keyed = nodes.select("node", F.posexplode("bands").alias("band", "own")).select("node", F.xxhash64("band", "own").alias("key"))
     size = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min_by("node", F.xxhash64("node", "key")).alias("hub")).filter("n > 1")
     met = staged(keyed.join(size, "key"))
     few, many = met.filter(F.col("n") <= FULL_BUCKET), met.filter(F.col("n") > FULL_BUCKET)
     x, y = few.alias("x"), few.alias("y")
     all_pairs = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.node") < F.col("y.node"))).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
     star = many.filter("node <> hub").select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
-    return all_pairs.unionByName(star), many
+    return all_pairs.unionByName(star).distinct(), many.select("key", "node")
 
 
-def candidates(nodes: DataFrame) -> DataFrame:
-    """Pairs a, b of nodes (node, sketch, bands; staged) to compare."""
-    keyed = nodes.select("node", "bands", F.posexplode("bands").alias("band", "own")).select("node", F.xxhash64("band", "own").alias("key"), "band", "bands")
-    wide = F.transform(F.sequence(F.lit(1), F.lit(FURTHER)), lambda i: F.xxhash64("key", i, F.get("bands", (F.col("band") + i) % BANDS)))
-    keyed = keyed.select("node", "key", wide.alias("further"))
-    first, many = _pairs(keyed)
-    second, _ = _pairs(many.select("node", F.explode("further").alias("key")))
-    return first.unionByName(second).distinct()
+def _across(many: DataFrame, label: DataFrame, nodes: DataFrame) -> DataFrame:
+    """All pairs a, b of one key in many (key, node) that have different labels and whose sketches may belong to alike texts.
+
+    The nodes of a key's commonest label form blocks of their own, which only meet the blocks of the other nodes.
+    """
+    own = staged(many.join(label, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")))
+    shares = own.groupBy("key", "label").agg(F.count("*").alias("n"))
+    parts = shares.groupBy("key").agg(F.sum("n").alias("all"), F.max("n").alias("most"), F.max_by("label", F.struct("n", "label")).alias("common")).filter("all > most")
+    blocks = lambda n: F.ceil(n / BLOCK).cast("int")
+    parts = parts.select("key", "common", blocks(F.col("all") - F.col("most")).alias("others"), blocks(F.col("most")).alias("commons"))
+    salt, is_common = F.xxhash64("node", F.lit(7)), F.col("label") == F.col("common")
+    placed = own.join(parts, "key").withColumn("block", F.when(is_common, F.col("others") + F.pmod(salt, "commons")).otherwise(F.pmod(salt, "others")).cast("int"))
+    last = F.when(is_common, F.col("others")).otherwise(F.col("others") + F.col("commons")) - 1
+    spread = placed.select("key", "node", "label", "block", F.explode(F.sequence(F.lit(0), last)).alias("meets"))
+    spread = spread.select("key", F.least("block", "meets").alias("low"), F.greatest("block", "meets").alias("high"), "block", "node", "label").join(nodes.select("node", "sketch"), "node")
+
+    def run(table: pa.Table) -> pa.Table:
+        low, block, node, label = (table[c].to_numpy() for c in ("low", "block", "node", "label"))
+        marks, within = _bytes(table["sketch"]), table["high"][0].as_py() == low[0]
+        left = np.arange(len(node)) if within else np.flatnonzero(block == low)
+        right = left if within else np.flatnonzero(block != low)
+        found = []
+        for k, i in enumerate(left):
+            j = right[k + 1 :] if within else right
+            j = j[label[j] != label[i]]
+            j = j[_shares(marks[j], marks[i]) >= LEAST]
+            found.append(np.stack([np.minimum(node[i], node[j]), np.maximum(node[i], node[j])]))
+        a, b = np.concatenate(found, 1) if found else np.empty((2, 0), np.int64)
+        return pa.table({"a": a, "b": b})
+
+    return spread.groupBy("key", "low", "high").applyInArrow(run, "a bigint, b bigint").distinct()
 
 
 def _joined(a: np.ndarray, b: np.ndarray, sets: list[np.ndarray]) -> list[tuple[int, int]]:
@@ -195,7 +221,11 @@ def groups(docs: DataFrame) -> DataFrame:
     same = rows.select("fp", "node").distinct().join(prints, "fp").filter("node <> lead").select(F.col("node").alias("a"), F.col("lead").alias("b"))
     lead = lambda c: prints.select(F.col("fp").alias(c), F.col("lead").alias(f"n{c}"))
     near = simhash.links(prints.select("fp")).join(lead("a"), "a").join(lead("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
-    label = components(_alike(staged(_close(candidates(nodes), nodes)), nodes, docs).unionByName(same).unionByName(near))
+    pairs, many = _pairs(nodes)
+    label = staged(components(_alike(staged(_close(pairs, nodes)), nodes, docs).unionByName(same).unionByName(near)))
+    rest = staged(_across(many, label, nodes))
+    if not rest.isEmpty():
+        label = components(_alike(rest, nodes, docs).unionByName(label.select(F.col("node").alias("a"), F.col("label").alias("b"))))
     named = nodes.select("node", "first").join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
     least = named.groupBy("label").agg(F.min("first").alias("component_id"))
     return rows.select("doc_id", "node").join(named.select("node", "label").join(least, "label"), "node").select("doc_id", "component_id")

@@ -200,6 +200,19 @@ def test_near_duplicates_around_the_similarity(spark):
     assert found == want and 110 < len(set(want.values())) < 170
 
 
+@pytest.mark.parametrize("blocks", [(1024, 256), (40, 30)])
+def test_near_duplicates_in_a_star(spark, monkeypatch, blocks):
+    """Copies at about 0.8 to one original and well below to each other share large buckets, whose hubs are mostly other copies."""
+    monkeypatch.setattr(neardup, "BLOCK", blocks[0])
+    monkeypatch.setattr(neardup, "SETS", blocks[1])
+    rng = random.Random(12)
+    words = text_of(rng, 300, 50000).split()
+    texts = {i + 1: edited(rng, words, 6) for i in range(350)} | {i + 400: edited(rng, words, 7) for i in range(100)} | {900: " ".join(words)}
+    found = {r["doc_id"]: r["component_id"] for r in neardup.groups(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect()}
+    want = brute_force_groups(texts)
+    assert found == want and len(set(want.values())) > 20
+
+
 def test_segmentation_probabilities():
     lat = segmentation.Lattices(PIECES)
     text, n = "ab cé\n", 4000

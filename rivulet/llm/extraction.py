@@ -3,9 +3,11 @@
 The standard library's parser reads the whole page once. Block elements and line breaks cut it into lines with their text, tags and
 the elements they lie in; elements that never hold main text (navigation, forms, scripts, adverts, notices, reader comments, ...: by name,
 role, class or id) only yield excluded lines. Each line's ratio of characters to tags is smoothed with a Gaussian
-over its neighbours, and the smoothed ratios are split into two clusters at a threshold (two means). The lines of the upper one show where the content
-is: the article and main elements with such lines or, in a page without these elements, the innermost block that holds most of
-their text, from the first to the last of them and headings just before. All lines there that aren't excluded are the text, however short.
+over its neighbours, and the smoothed ratios are split into two clusters at a threshold (two means). The upper one's lines choose the content on
+every page. If most of their text lies in article and main elements, the content is the outermost of these that hold such lines. Otherwise it is the innermost
+container of most of their text, with headings just before, and the containers of the other upper lines (of such a container that also encloses the
+content, the line alone). Containers are the page and the divisions, articles and mains of more than one line; paragraphs, items, cells and sections belong to what encloses
+them. All lines of the content that aren't excluded are the text, however short.
 
 Defined cases: null or empty pages, and pages without text, give an empty text; unclosed elements end with what
 encloses them or with the page; equal and repeated rows are extracted alike; an empty table gives no rows; other columns are ignored.
@@ -31,6 +33,7 @@ BLOCKS = frozenset("address article aside blockquote body br caption center dd d
 NEVER = frozenset("head script style noscript template iframe svg canvas object nav aside footer form menu select button textarea option dialog audio video map".split())
 MAIN = frozenset(("article", "main"))
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+CONTAINERS = frozenset(("", "html", "body", "div", *MAIN))
 #: What ends when another of its kind, or a block, begins.
 PARAGRAPHS = frozenset(("p", "dt", "dd", "li", "option"))
 ROLES = frozenset("navigation banner complementary contentinfo search form dialog alert alertdialog menu menubar toolbar".split())
@@ -156,25 +159,36 @@ def main_text(html: str | None) -> str:
         return out
 
     places = {i: around(i) for i in usable}
-    in_main = {i: own[-1] for i in usable if (own := [n for n in places[i] if page.elements[n][1] in MAIN])}
-    if in_main:
-        held = {in_main[i] for i in core if i in in_main}
-        if not held:
-            mass = Counter()
-            for i, n in in_main.items():
-                mass[n] += len(lines[i][0])
-            held = {mass.most_common(1)[0][0]}
-        return " ".join(lines[i][0] for i in usable if in_main.get(i) in held)
-    mass: Counter = Counter()
+    held = Counter(n for i in usable for n in places[i])
+    inside: Counter = Counter()
     for i in core:
         for n in places[i]:
-            mass[n] += len(lines[i][0])
-    block = max(n for n, held in mass.items() if held >= MOST * mass[0])
-    own = [i for i in usable if block in places[i]]
-    first, last = (f(k for k, i in enumerate(own) if values[i] >= level) for f in (min, max))
-    while first and page.elements[lines[own[first - 1]][2]][1] in HEADINGS:
+            inside[n] += len(lines[i][0])
+    most = MOST * inside[0]
+    in_main = {i: own[-1] for i in core if (own := [n for n in places[i] if page.elements[n][1] in MAIN])}
+    if sum(len(lines[i][0]) for i in in_main) >= most:
+        chosen = set(in_main.values())
+        return " ".join(lines[i][0] for i in usable if not chosen.isdisjoint(places[i]))
+
+    def container(own: list[int]) -> int:
+        """The first of own, from the innermost, that is a container."""
+        return next(n for n in own if n == 0 or (page.elements[n][1] in CONTAINERS and held[n] > 1))
+
+    inner = max(n for n, mass in inside.items() if mass >= most)
+    block = container(next(own[own.index(inner) :] for own in places.values() if inner in own))
+    enclosing = next(own[own.index(block) :] for own in places.values() if block in own)
+    chosen, stays = {block}, {i for i in usable if block in places[i]}
+    first = usable.index(min(stays))
+    while first and page.elements[lines[usable[first - 1]][2]][1] in HEADINGS:
         first -= 1
-    return " ".join(lines[i][0] for i in own[first : last + 1])
+        stays.add(usable[first])
+    for i in core:
+        own = container(places[i])
+        if own in enclosing:
+            stays.add(i)
+        else:
+            chosen.add(own)
+    return " ".join(lines[i][0] for i in usable if i in stays or not chosen.isdisjoint(places[i]))
 
 
 def extracted(pages: DataFrame) -> DataFrame:

@@ -384,6 +384,30 @@ def test_extraction(spark):
     assert extraction.threshold([1.0, 2.0, 10.0, 11.0]) == pytest.approx(6.0)
 
 
+def test_extraction_chooses_by_clusters():
+    def of(n: int) -> str:
+        return ("word%d " % n * n)[:n].strip()
+
+    sizes = [300, 280, 40, 900, 25, 60, 1200, 30]
+    want = " ".join(of(n) for n in sizes)
+    paragraphs = "".join(f"<p>{of(n)}</p>" for n in sizes)
+    long = of(3000)
+    sections = f"<section><p>{of(50)}</p></section><section><p>{long}</p><p>{of(45)}</p></section>"
+    # Without article or main: uneven paragraphs, items, cells and divisions, one of which holds most of the text.
+    for inside in (paragraphs, paragraphs.replace("<p>", "<div>").replace("</p>", "</div>"), f"<ul>{paragraphs.replace('p>', 'li>')}</ul>", f"<table><tr>{paragraphs.replace('p>', 'td>')}</table>"):
+        assert extraction.main_text(f"<body><nav>menu</nav><div><div>{inside}</div></div><footer>end</footer></body>") == want
+    assert extraction.main_text(f"<body><div><p>{of(40)}</p><p>{long}</p><p>{of(35)}</p></div></body>") == f"{of(40)} {long} {of(35)}"
+    assert extraction.main_text(f"<body><div>{sections}</div><div><a href=x>one</a><br><a href=y>two</a></div></body>") == f"{of(50)} {long} {of(45)}"
+    # A small article or main element isn't the content if the upper cluster lies elsewhere.
+    for tag in ("article", "main"):
+        assert extraction.main_text(f"<body><{tag}><p><a href=x>{of(20)}</a></p></{tag}><div>{paragraphs}</div></body>") == want
+    assert extraction.main_text(f"<body><main>{sections}<p>{of(30)}</p></main><div><a href=x>{of(20)}</a></div></body>") == f"{of(50)} {long} {of(45)} {of(30)}"
+    # A second division with upper lines of less than a fifth of the text, and a third one without any.
+    one, two = ([of(n) for n in x] for x in ([3000, 2900, 2800] * 4, (30, 2900, 2800, 40)))
+    divisions = "".join("<div>" + "".join(f"<p>{x}</p>" for x in part) + "</div>" for part in (one, two))
+    assert extraction.main_text(f"<body>{divisions}<div><a href=x>one</a><br><a href=y>two</a></div></body>") == " ".join(one + two)
+
+
 def test_url_filter(spark):
     urls = ["http://A.example.net/en/x", "http://a.example.net/de/x", "https://x.org/fr/", "http://x.org", "nothing", None, "http://bad.example.com/a/b?c=1#d", "http://www.listed.com:80/x/y", "http://sub.listed.com/other", "ftp://example.com/de/", "http://notlisted.com/x/"]
     pages = spark.createDataFrame([(i, u) for i, u in enumerate(urls)] + [(6, urls[6])], "page_id bigint, url string")

@@ -82,8 +82,8 @@ def counted(docs: DataFrame, carry: list[str], text: str = "text") -> DataFrame:
 
 
 def _key(*parts: Column) -> Column:
-    """One string per group; null parts differ from all values."""
-    return F.to_json(F.struct(*(p.alias(f"k{i}") for i, p in enumerate(parts))))
+    """One string per group and number of parts; null parts differ from all values."""
+    return F.to_json(F.struct(F.lit(len(parts)).alias("parts"), *(p.alias(f"k{i}") for i, p in enumerate(parts))), {"ignoreNullFields": "false"})
 
 
 def levels(lang: Column, source: Column) -> list[Column]:

@@ -347,6 +347,20 @@ def test_quality_counts_and_outliers(spark, docs, rows, empty):
     assert {r["doc_id"] for r in quality.keep(spark.createDataFrame(many, "doc_id bigint, text string, lang string, source string")).collect()} == kept
 
 
+def test_quality_groups_with_nulls(spark):
+    """Null sources and languages are groups of their own beside the language's and the whole's."""
+    rng = random.Random(9)
+    groups = [("en", None), ("en", "s"), ("en", "null"), (None, None), (None, "s")]
+    rows = [(*groups[i % 5], (False,), [rng.gauss(i % 5, 1) for _ in range(4)]) for i in range(400)]
+    stats = spark.createDataFrame(rows, "__lang string, __source string, __base struct<base_failed boolean>, __x array<double>")
+    keys = [tuple(r) for r in stats.select(*quality.levels(stats["__lang"], stats["__source"])).distinct().collect()]
+    narrow, wide = {k[0] for k in keys}, {k[1] for k in keys}
+    assert len(narrow) == 5 and len(wide) == 2 and not narrow & wide and quality.fit(stats).count() == 5 + 2 + 1
+    own = {r["key"]: r["m0"] for r in quality.fit(stats).collect()}
+    first = {tuple(r)[:2]: tuple(r)[2] for r in stats.select("__lang", "__source", quality.levels(stats["__lang"], stats["__source"])[0]).distinct().collect()}
+    assert all(abs(own[first[g]] - i) < 0.8 for i, g in enumerate(groups))
+
+
 def test_minimum_covariance_determinant(spark):
     """Close to an exhaustive search by random starts in numpy."""
     from pyspark.sql import functions as F

@@ -103,14 +103,16 @@ def damaged(kept: Tree, replica: Tree) -> DataFrame:
 
 
 def audit(kept: DataFrame, replica: DataFrame) -> DataFrame:
-    """Every record of kept with intact: whether the replica has the same one at its place."""
+    """Every record of kept with intact: whether the replica has the same one at its place; and the replica's records at places that kept lacks, not intact."""
     base = min((x for x in (df.agg(F.min("archive")).first()[0] for df in (kept, replica)) if x is not None), default=0)
     one, two = Tree(kept, base), Tree(replica, base)
     records = one.levels[0].drop("digest")
     if one.root() == two.root():
         return records.withColumn("intact", F.lit(True))
     bad = damaged(one, two).withColumn("bad", F.lit(True))
-    return records.join(bad, ["archive", "number"], "left").withColumn("intact", F.col("bad").isNull()).drop("bad")
+    surplus = two.levels[0].drop("digest").join(bad, ["archive", "number"]).join(records.select("archive", "number"), ["archive", "number"], "left_anti")
+    found = records.join(bad, ["archive", "number"], "left").withColumn("intact", F.col("bad").isNull()).drop("bad")
+    return found.unionByName(surplus.withColumn("intact", F.lit(False)).drop("bad"))
 
 
 # Files

@@ -324,6 +324,17 @@ def test_merkle_audit(spark, monkeypatch, tmp_path):
         assert read == {(r["offset"], r["length"], r["sha256"]) for r in records.filter("archive = 1").collect()}
 
 
+def test_merkle_audit_of_surplus_records(spark, monkeypatch):
+    monkeypatch.setattr(warc, "ARCHIVE_RECORDS", 40)
+    pages = spark.createDataFrame(pages_of(300), PAGES)
+    lost = "coalesce(page_id = 39 or page_id between 120 and 159 or page_id >= 298, false)"
+    whole, part = warc.archived(pages), warc.archived(pages.filter(f"not {lost}"))
+    n, found = whole.count(), warc.audit(part, whole)
+    assert {r["key"] for r in found.filter("not intact").collect()} == {r["page_id"] for r in pages.filter(lost).collect()}
+    assert found.count() == n and found.select("archive", "number").distinct().count() == n
+    assert Counter(r["intact"] for r in warc.audit(whole.limit(0), whole).collect()) == {False: n}
+
+
 def test_quality_counts_and_outliers(spark, docs, rows, empty):
     import re
 

@@ -36,7 +36,7 @@ def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("quality_rules", quality_rules), ("toxicity", without_toxicity), ("simhash_near_dedup", without_near_duplicates), ("best_fit_packing", packed)]
 
-#: Models and iterations decide in three of the stages, which SQL can't express; tests hold each to a brute-force version.
+#: Models and iterations decide in three of the stages, which SQL can't express; tests hold the near-duplicate stage to a brute-force version, the whole only to columns and row counts.
 ORACLE_SQL = None
 
 

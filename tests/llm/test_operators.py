@@ -433,6 +433,95 @@ def test_extraction_chooses_by_clusters():
     assert extraction.main_text(f"<body>{divisions}<div><a href=x>one</a><br><a href=y>two</a></div></body>") == " ".join(one + two)
 
 
+def brute_main_text(html: str) -> str:
+    """The same choice from plain definitions: every line's ancestors as a set, every container looked at."""
+    page = extraction._Lines()
+    page.feed(html)
+    page.close()
+    page.cut()
+    parent = [p for p, _ in page.elements]
+
+    def above(n: int) -> list[int]:
+        return [n, *above(parent[n])] if n >= 0 else []
+
+    n = len(page.lines)
+    ratio = [0.0 if g else len(t) / (1 + k) for t, k, _, g in page.lines]
+    value = []
+    for i in range(n):
+        shares = {j: exp(-((i - j) ** 2) / (2 * extraction.WIDTH**2)) for j in range(n) if abs(i - j) <= extraction.RADIUS and len({page.lines[k][3] for k in range(min(i, j), max(i, j) + 1)}) == 1}
+        value.append(sum(ratio[j] * w for j, w in shares.items()) / sum(shares.values()))
+    if not n or max(value) == 0:
+        return ""
+    low, high = min(value), max(value)
+    for _ in range(20):
+        upper = [v for v in value if v >= (low + high) / 2]
+        lower = [v for v in value if v < (low + high) / 2]
+        low, high = sum(lower) / len(lower) if lower else low, sum(upper) / len(upper) if upper else high
+    seen = [i for i in range(n) if value[i] > 0]
+    core = [i for i in seen if value[i] >= (low + high) / 2]
+    up = {i: above(page.lines[i][2]) for i in seen}
+    lines_of = lambda e: [i for i in seen if e in up[i]]
+    is_container = lambda e: e == 0 or (page.elements[e][1] in ("", "html", "body", "div", "article", "main") and len(lines_of(e)) > 1)
+    nearest = lambda path: [e for e in path if is_container(e)][0]
+    mass = lambda e: sum(len(page.lines[i][0]) for i in core if e in up[i])
+    holder = max(e for e in range(len(parent)) if mass(e) and mass(e) >= extraction.MOST * mass(0))
+    block = nearest(above(holder))
+    out = {i for i in lines_of(block) if page.elements[block][1] not in ("", "html", "body") or mass(nearest(up[i]))}
+    for i in reversed([i for i in seen if i < min(out)]):
+        if page.elements[page.lines[i][2]][1] not in extraction.HEADINGS:
+            break
+        out.add(i)
+    for i in core:
+        out |= {i} if nearest(up[i]) in above(block) else set(lines_of(nearest(up[i])))
+    return " ".join(page.lines[i][0] for i in sorted(out))
+
+
+def made_page(rng: random.Random) -> str:
+    def text(least: int, most: int) -> str:
+        return " ".join("word" + "x" * rng.randrange(6) for _ in range(rng.randint(least, most)))
+
+    def block(deep: int) -> str:
+        kind = rng.choice(["p", "p", "p", "h2", "li", "div", "div class=ad", "section", "div", "article", "nav", "aside", "b"])
+        inner = "".join(block(deep - 1) for _ in range(rng.randint(1, 5))) if deep and kind not in ("p", "h2", "li", "b") else text(1, rng.choice([4, 30, 90]))
+        return f"<{kind}>{inner}" + (f"</{kind.split()[0]}>" if rng.random() < 0.9 else "")
+
+    return "<html><body>" + "".join(block(3) for _ in range(rng.randint(1, 7))) + "</body></html>"
+
+
+def test_extraction_against_brute_force(monkeypatch):
+    rng = random.Random(5)
+    pages = [made_page(rng) for _ in range(300)]
+    found = [extraction.main_text(p) for p in pages]
+    assert found == [brute_main_text(p) for p in pages] and sum(map(bool, found)) > 250
+    # The ratios decide: with equal ones nearly all pages with more than one region come out otherwise.
+    monkeypatch.setattr(extraction, "smoothed", lambda ratios, regions: [1.0] * len(ratios))
+    assert sum(extraction.main_text(p) != f for p, f in zip(pages, found)) > 200
+
+
+def test_extraction_of_whole_articles(spark, monkeypatch):
+    import re
+    from html import unescape
+
+    pages = [r["html"] for r in spark.read.parquet("/root/testdata/sf0.01/pages.parquet").collect()]
+
+    def article(html: str) -> str:
+        inside = re.sub(r"</?(?:h1|p|br)>", " ", re.search(r"<article>(.*)</article>", html, re.S)[1])
+        return " ".join(unescape(re.sub(r"<[^>]*>", "", inside)).split())
+
+    found = [extraction.main_text(p) for p in pages]
+    assert found == [article(p) for p in pages]
+    assert found == [extraction.main_text(p.replace("article>", "div>")) for p in pages]
+    monkeypatch.setattr(extraction, "smoothed", lambda ratios, regions: [1.0] * len(ratios))
+    assert all(extraction.main_text(p) != f for p, f in zip(pages, found))
+
+
+def test_extraction_of_odd_tables(spark):
+    clash = spark.createDataFrame([(1, "u", "<p>a b</p>", "x", 3), (None, None, "<div>" * 300 + "deep", "y", 4), (2, "v", "<p>" + "long text " * 200_000, None, None)], PAGES + ", text string, n_chars int")
+    found = {r["url"]: r["text"] for r in extraction.extracted(clash).collect()}
+    assert found["u"] == "a b" and found[None] == "deep" and len(found["v"]) == 1_999_999
+    assert extraction.extracted(clash.limit(0)).count() == 0
+
+
 def test_url_filter(spark):
     urls = ["http://A.example.net/en/x", "http://a.example.net/de/x", "https://x.org/fr/", "http://x.org", "nothing", None, "http://bad.example.com/a/b?c=1#d", "http://www.listed.com:80/x/y", "http://sub.listed.com/other", "ftp://example.com/de/", "http://notlisted.com/x/"]
     pages = spark.createDataFrame([(i, u) for i, u in enumerate(urls)] + [(6, urls[6])], "page_id bigint, url string")

@@ -66,6 +66,26 @@ def test_packing(docs, rows, empty):
     assert packing.pack(empty, TOKENIZER).count() == 0
 
 
+def test_packing_of_equal_ids_in_bounded_groups(spark, monkeypatch):
+    monkeypatch.setattr(packing, "GROUP_PIECES", 50)
+    docs = spark.createDataFrame([(None, f"word {i} " * (i % 40 + 1), 1, 2) for i in range(600)], "doc_id bigint, text string, grp int, bin int")
+    found = packing.pack(docs, TOKENIZER, with_ids=False).collect()
+    dealt = Counter(r["grp"] for r in packing._dealt(docs.drop("grp"), 600).collect())
+    assert len(found) == 600 and len(dealt) == 12 and max(dealt.values()) < 100
+
+
+def test_tokens_of_odd_words():
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    reference = Tokenizer.from_file(TOKENIZER)
+    odd = ["H\u0331ello", "K\u0307 \u0130stanbul \u01f0 Tx\u0308 \u212a \u0958 word.", "a\x00b <|ENDOFTEXT|> <|endoftext|>x <|endoftext|>", "it's IT'S don't. can't!! \u00bd\u00bd. x\u00b2 12ab,", "\u0301abc \u4e2d\u6587. \ufb01ne. \u2167.", "", None, "  two  blanks\tand\r\ntabs ", "x" * 5000]
+    tokenizer = packing.WordCachedTokenizer(TOKENIZER)
+    for _ in range(2):
+        found = tokenizer.encode(pa.array(odd)[1:])
+        assert [x.tolist() for x in found] == [reference.encode(t or "", add_special_tokens=False).ids for t in odd[1:]]
+
+
 def test_sum_of_squares_choice():
     rng = np.random.default_rng(2)
     lengths = rng.integers(1, 40, 200)

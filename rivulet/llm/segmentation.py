@@ -26,12 +26,15 @@ from math import exp, log
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 
 from .common import text_batches
 
-SAMPLES, SEED, CACHED_STRETCHES, LONG, BLANK = 2, 20_240_601, 250_000, 100, "▁"
+SAMPLES, SEED, CACHED_STRETCHES, LONG, BLANK = 2, 20_240_601, 300_000, 100, "▁"
+#: What stands between stretches while a text is cut; a text that holds it is cut by STRETCHES.
+CUT = "\x1d\x1e\x1d"
 STRETCHES = re.compile(f"{BLANK}*[^{BLANK}\n]+|{BLANK}+|\n")
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
@@ -92,7 +95,7 @@ class Lattices:
 
     def clear(self) -> None:
         self.known: dict[str, int] = {}
-        self.first, self.piece, self.to, self.log_q, self.upto = _Grown("i8"), _Grown("i4"), _Grown("i8"), _Grown("f8"), _Grown("f8")
+        self.first, self.piece, self.to, self.log_q, self.upto = _Grown("i4"), _Grown("i4"), _Grown("i4"), _Grown("f8"), _Grown("f8")
 
     def mark(self) -> tuple[int, ...]:
         return len(self.known), *(x.n for x in (self.first, self.piece, self.to, self.log_q, self.upto))
@@ -109,12 +112,12 @@ class Lattices:
         sizes = np.array([len(s) for s in stretches])
         text = "".join(stretches)
         codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), "<u4").astype(np.uint64)
-        n, base, arc_base = len(codes), self.first.n, self.piece.n
+        n, base, arc_base, widest = len(codes), self.first.n, self.piece.n, min(self.longest, int(sizes.max()))
         left = np.repeat(np.cumsum(sizes), sizes) - np.arange(n)
-        piece, weight = np.full((n, self.longest), -1, np.int32), np.full((n, self.longest), -np.inf)
+        piece, weight = np.full((n, widest), -1, np.int32), np.full((n, widest), -np.inf)
         # Places at which a piece can still go on.
         at, h = np.arange(n), np.zeros(n, np.uint64)
-        for size in range(1, self.longest + 1):
+        for size in range(1, widest + 1):
             long = left[at] >= size
             at, h = at[long], h[long]
             h = h * _M1 + codes[at + (size - 1)]
@@ -129,11 +132,11 @@ class Lattices:
             piece[i, 0], weight[i, 0] = self.bytes[spelt[0]], len(spelt) * self.byte_weight
             if len(spelt) > 1:
                 chained.append((i, spelt))
-        onward, log_q = np.zeros(n + self.longest), np.full((n, self.longest), -np.inf)
+        onward, log_q = np.zeros(n + widest), np.full((n, widest), -np.inf)
         order = np.argsort(left, kind="stable")
         edges = np.searchsorted(left[order], np.arange(1, int(left.max()) + 2))
         for d in range(1, int(left.max()) + 1):
-            at, most = order[edges[d - 1] : edges[d]], min(d, self.longest)
+            at, most = order[edges[d - 1] : edges[d]], min(d, widest)
             after = onward[at[:, None] + np.arange(1, most + 1)]
             if most == d:
                 after[:, d - 1] = 0.0
@@ -143,9 +146,9 @@ class Lattices:
             log_q[at, :most] = ways - onward[at][:, None]
         there = piece >= 0
         upto = np.cumsum(np.where(there, np.exp(log_q), 0.0), axis=1)
-        upto[np.arange(n), self.longest - 1 - there[:, ::-1].argmax(1)] = 2.0
-        to = base + np.arange(n)[:, None] + np.arange(1, self.longest + 1)
-        to[left[:, None] == np.arange(1, self.longest + 1)] = -1
+        upto[np.arange(n), widest - 1 - there[:, ::-1].argmax(1)] = 2.0
+        to = base + np.arange(n)[:, None] + np.arange(1, widest + 1)
+        to[left[:, None] == np.arange(1, widest + 1)] = -1
         first = arc_base + np.cumsum(there.sum(1)) - there.sum(1)
         extra: tuple[list, ...] = ([], [], [])
         arcs = arc_base + int(there.sum())
@@ -209,17 +212,16 @@ class Lattices:
             held.extend(new)
         return base
 
-    def nodes(self, stretches: list[str]) -> np.ndarray:
+    def nodes(self, distinct: list[str]) -> np.ndarray:
+        """The first nodes of distinct stretches; an empty one has none."""
         known = self.known
-        found = list(map(known.get, stretches))
-        if None in found:
-            new = list({s for s, x in zip(stretches, found) if x is None})
-            for at in range(0, len(short := [s for s in new if len(s) <= LONG]), 20_000):
-                part = short[at : at + 20_000]
-                known.update(zip(part, self._add_many(part)))
-            known.update((s, self._add(s)) for s in new if len(s) > LONG)
-            found = list(map(known.get, stretches))
-        return np.array(found, np.int64)
+        # Those of like lengths are added together, as tables are as wide as the longest among them.
+        new = sorted([s for s in distinct if s and s not in known], key=len)
+        for at in range(0, len(short := [s for s in new if len(s) <= LONG]), 20_000):
+            part = short[at : at + 20_000]
+            known.update(zip(part, self._add_many(part)))
+        known.update((s, self._add(s)) for s in new if len(s) > LONG)
+        return np.array([known[s] if s else -1 for s in distinct], np.int64)
 
     def walk(self, start: np.ndarray, place: np.ndarray, keys: np.ndarray, draw: int) -> tuple[np.ndarray, np.ndarray]:
         """Arcs drawn from every start node to its stretch's end, in order, and the number of arcs of each. place: of the start nodes in their texts."""
@@ -257,125 +259,170 @@ def marked(text: str) -> str:
     return (BLANK + text.replace(" ", BLANK)) if text else ""
 
 
-class _Search:
-    """The search in one text: drawn paths with the bounds of what branches off them."""
-
-    def __init__(self, key: np.uint64, bound: float):
-        self.key, self.bound, self.paths = key, bound, []
-
-    def add(self, lat: Lattices, arcs: np.ndarray, nodes: np.ndarray, since: int, bound: float, draw: int) -> dict:
-        """A drawn path; regions branch off from arc `since` on."""
-        log_q = lat.log_q.data[arcs]
-        upto = np.cumsum(log_q)
-        mass = np.full(len(arcs), -np.inf)
-        own = log_q[since:]
-        with np.errstate(divide="ignore"):
-            mass[since:] = np.where(own < 0, upto[since:] - own + np.log(-np.expm1(np.minimum(own, 0))), -np.inf)
-        path = {"arcs": arcs, "nodes": nodes, "before": upto - log_q, "log_prob": float(upto[-1]) if len(arcs) else 0.0, "gumbel": bound, "left_out": {}}
-        path["bounds"] = _truncated(mass, bound, _uniform(np.full(len(arcs), self.key), np.arange(len(arcs)), draw))
-        self.paths.append(path)
-        return path
-
-    def next(self) -> tuple[dict, int, float] | None:
-        """The path and arc at which the best region branches off, and its bound."""
-        best = max(((float(p["bounds"].max()), -k) for k, p in enumerate(self.paths) if len(p["bounds"])), default=(-np.inf, 0))
-        if best[0] == -np.inf:
-            return None
-        path = self.paths[-best[1]]
-        return path, int(path["bounds"].argmax()), best[0]
-
-    def branch(self, lat: Lattices, path: dict, t: int, bound: float, draw: int) -> int:
-        """Draws another arc at t, and bounds what is left there."""
-        node = int(path["nodes"][t])
-        first = int(lat.first.data[node])
-        last = first
-        while lat.upto.data[last] < 1.5:
-            last += 1
-        out = path["left_out"].setdefault(t, [int(path["arcs"][t])])
-        free = [a for a in range(first, last + 1) if a not in out]
-        q = np.exp(lat.log_q.data[free])
-        u = float(_uniform(np.array([self.key]), np.array([t]), draw)[0]) * q.sum()
-        arc = free[min(int(np.searchsorted(np.cumsum(q), u, "right")), len(free) - 1)]
-        out.append(arc)
-        rest = q.sum() - np.exp(lat.log_q.data[arc])
-        mass = path["before"][t] + log(rest) if len(free) > 1 and rest > 0 else -np.inf
-        path["bounds"][t] = _truncated(np.array([mass]), bound, _uniform(np.array([self.key]), np.array([t]), draw + 1))[0]
-        return arc
-
-
-def _truncated(mass: np.ndarray, bound: float, u: np.ndarray) -> np.ndarray:
+def _truncated(mass: np.ndarray, bound: np.ndarray | float, u: np.ndarray) -> np.ndarray:
     """Gumbel variables with location mass, given that they are at most bound."""
     with np.errstate(over="ignore", invalid="ignore"):
         return np.where(mass > -np.inf, mass - np.log(np.exp(mass - bound) - np.log(u)), -np.inf)
 
 
-def sample(lat: Lattices, texts: list[str], keys: np.ndarray, k: int = SAMPLES) -> list[list[tuple[np.ndarray, float, float, float]]]:
+class _Paths:
+    """Drawn paths of many texts in flat arrays, each with the bounds of what branches off at its arcs.
+
+    texts: of the paths; ends: where each path ends; since: from which arc on regions branch off; gumbel: perturbed values.
+    """
+
+    def __init__(self, lat: Lattices, keys: np.ndarray, texts: np.ndarray, arcs: np.ndarray, nodes: np.ndarray, ends: np.ndarray, since: np.ndarray, gumbel: np.ndarray, draw: int):
+        self.arcs, self.nodes, self.ends, self.begins, self.gumbel = arcs, nodes, ends, np.concatenate([[0], ends[:-1]]), gumbel
+        sizes = ends - self.begins
+        self.log_q = lat.log_q.data[arcs]
+        # Sums are taken path by path, so that they don't depend on what else is in the batch.
+        self.upto = np.concatenate([np.cumsum(self.log_q[a:b]) for a, b in zip(self.begins.tolist(), ends.tolist())]) if len(arcs) else np.zeros(0)
+        self.log_prob = np.zeros(len(texts))
+        self.log_prob[sizes > 0] = self.upto[ends[sizes > 0] - 1]
+        place = np.arange(len(arcs)) - np.repeat(self.begins, sizes)
+        mass, late = np.full(len(arcs), -np.inf), (place >= np.repeat(since, sizes)) & (self.log_q < 0)
+        own = self.log_q[late]
+        mass[late] = self.upto[late] - own + np.log(-np.expm1(own))
+        self.bounds = np.full(len(arcs), -np.inf)
+        owner = np.repeat(np.arange(len(texts)), sizes)[late]
+        self.bounds[late] = _truncated(mass[late], gumbel[owner], _uniform(keys[texts][owner], place[late], draw))
+
+    def best(self, i: int) -> tuple[float, int]:
+        """The highest bound on path i, and its arc's place in the flat arrays."""
+        a, b = int(self.begins[i]), int(self.ends[i])
+        if a == b:
+            return -np.inf, a
+        k = a + int(self.bounds[a:b].argmax())
+        return float(self.bounds[k]), k
+
+
+def _best(paths: list[tuple[_Paths, int]]) -> tuple[float, _Paths, int, int] | None:
+    """Of one text's paths the highest bound, with its path and its arc's place; None if nothing branches off any more. The earlier path wins a tie."""
+    found = None
+    for held, i in paths:
+        bound, k = held.best(i)
+        if bound > (found[0] if found else -np.inf):
+            found = bound, held, i, k
+    return found
+
+
+def _branch(lat: Lattices, held: _Paths, k: int, t: int, key: np.uint64, left_out: list[int], bound: float, draw: int) -> int:
+    """Draws another arc at place k of the flat arrays, the t-th of its path, and bounds what is left there."""
+    first = last = int(lat.first.data[held.nodes[k]])
+    while lat.upto.data[last] < 1.5:
+        last += 1
+    free = [a for a in range(first, last + 1) if a not in left_out]
+    q = np.exp(lat.log_q.data[free])
+    u = _uniform(np.array([key, key]), np.array([t, t]), draw)
+    after = _uniform(np.array([key]), np.array([t]), draw + 1)
+    arc = free[min(int(np.searchsorted(np.cumsum(q), float(u[0]) * q.sum(), "right")), len(free) - 1)]
+    left_out.append(arc)
+    rest = q.sum() - np.exp(lat.log_q.data[arc])
+    mass = held.upto[k] - held.log_q[k] + log(rest) if len(free) > 1 and rest > 0 else -np.inf
+    held.bounds[k] = _truncated(np.array([mass]), bound, after)[0]
+    return arc
+
+
+def cut(texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
+    """The distinct stretches of texts, the number of each text's stretches, and which they are, text by text."""
+    texts = pc.fill_null(texts, "")
+    if pc.any(pc.match_substring(texts, CUT)).as_py():
+        own = [STRETCHES.findall(marked(t)) for t in texts.to_pylist()]
+        number: dict[str, int] = {}
+        which = np.array([number.setdefault(s, len(number)) for x in own for s in x], np.int64)
+        return list(number), np.array([len(x) for x in own], np.int64), which
+    spelt = pc.if_else(pc.equal(texts, ""), "", pc.binary_join_element_wise(" ", texts, ""))
+    spelt = pc.replace_substring_regex(pc.replace_substring(spelt, " ", BLANK), f"((?:{BLANK})+)", f"{CUT}\\1")
+    strings = pc.split_pattern(pc.replace_substring(spelt, "\n", f"{CUT}\n{CUT}"), CUT)
+    coded = pc.dictionary_encode(strings.flatten())
+    which = coded.indices.to_numpy().astype(np.int64)
+    distinct = coded.dictionary.to_pylist()
+    # Cuts next to each other leave empty strings, which aren't stretches.
+    there = np.array([bool(s) for s in distinct], bool)[which] if len(which) else np.zeros(0, bool)
+    edges = strings.offsets.to_numpy() - strings.offsets[0].as_py()
+    return distinct, np.diff(np.concatenate([[0], np.cumsum(there)])[edges]), which[there]
+
+
+class Samples:
+    """The samples of a batch of texts: per text its paths in falling order, and kappa."""
+
+    def __init__(self, lat: Lattices, texts: pa.Array, keys: np.ndarray, k: int = SAMPLES):
+        mark = lat.mark()
+        distinct, count, which = cut(texts)
+        begin = np.cumsum(count) - count
+        start = lat.nodes(distinct)[which]
+        size = np.fromiter(map(len, distinct), np.int64, len(distinct))[which]
+        # Places are those of characters; further nodes of bytes have no choice, so theirs may meet others'.
+        place = np.cumsum(size) - size
+        owner = np.repeat(np.arange(len(count)), count)
+        place -= place[begin[owner]] if len(owner) else 0
+        arcs, n = lat.walk(start, place, keys[owner], 0)
+        edge = np.concatenate([[0], np.cumsum(n)])
+        roots = -np.log(-np.log(_uniform(keys, np.zeros(len(count), np.int64), 63)))
+        every = np.arange(len(count))
+        drawn = _Paths(lat, keys, every, arcs, _nodes(lat, arcs, start, n), edge[begin + count], np.zeros(len(count), np.int64), roots, 1)
+        paths = [[(drawn, i)] for i in range(len(count))]
+        left_out: list[dict] = [{} for _ in paths]
+        for r in range(1, k):
+            todo: list[tuple] = []
+            starts, places = [], []
+            for i, own in enumerate(paths):
+                found = _best(own) if len(own) == r else None
+                if found is None:
+                    continue
+                bound, held, j, at = found
+                a = int(held.begins[j])
+                arc = _branch(lat, held, at, at - a, keys[i], left_out[i].setdefault((id(held), at), [int(held.arcs[at])]), bound, 4 * r)
+                # The stretch of the arc: the arcs before it that end one.
+                skip = int(np.count_nonzero(lat.to.data[held.arcs[a:at]] < 0))
+                rest = slice(begin[i] + skip, begin[i] + count[i])
+                own_starts, own_places = start[rest].copy(), place[rest].copy()
+                on = int(lat.to.data[arc])
+                if on >= 0:
+                    own_places[0] += on - own_starts[0]
+                    own_starts[0] = on
+                else:
+                    own_starts, own_places = own_starts[1:], own_places[1:]
+                todo.append((i, held, a, at, arc, bound, len(own_starts)))
+                starts.append(own_starts)
+                places.append(own_places)
+            if not todo:
+                break
+            which_text = np.array([t[0] for t in todo])
+            tail_sizes = np.array([t[6] for t in todo])
+            flat = np.concatenate(starts)
+            tails, m = lat.walk(flat, np.concatenate(places), np.repeat(keys[which_text], tail_sizes), 4 * r + 2)
+            tail_nodes = _nodes(lat, tails, flat, m)
+            ends = np.concatenate([[0], np.cumsum(m)])[np.concatenate([[0], np.cumsum(tail_sizes)])].tolist()
+            new_arcs, new_nodes = [], []
+            for (_, held, a, at, arc, _, _), x, y in zip(todo, ends, ends[1:]):
+                new_arcs += held.arcs[a:at], (arc,), tails[x:y]
+                new_nodes += held.nodes[a : at + 1], tail_nodes[x:y]
+            since = np.array([at - a + 1 for _, _, a, at, *_ in todo])
+            sizes = since + np.diff(ends)
+            drawn = _Paths(lat, keys, which_text, np.concatenate(new_arcs).astype(np.int64), np.concatenate(new_nodes), np.cumsum(sizes), since, np.array([t[5] for t in todo]), 4 * r + 3)
+            for j, t in enumerate(todo):
+                paths[t[0]].append((drawn, j))
+        self.paths = paths
+        self.kappa = [found[0] if (found := _best(own)) else -np.inf for own in paths]
+        self.pieces = {id(held): lat.piece.data[held.arcs] for held in {id(h): h for own in paths for h, _ in own}.values()}
+        if len(lat.known) > CACHED_STRETCHES:
+            lat.back(mark)
+
+    def of(self, i: int) -> list[tuple[np.ndarray, float, float, float]]:
+        """ids, log_prob, perturbed value and inclusion score of text i's segmentations in falling order."""
+        out = []
+        for held, j in self.paths[i]:
+            log_prob = float(held.log_prob[j])
+            score = 1.0 if self.kappa[i] == -np.inf else float(-np.expm1(-np.exp(min(log_prob - self.kappa[i], 700.0))))
+            out.append((self.pieces[id(held)][held.begins[j] : held.ends[j]], log_prob, float(held.gumbel[j]), score))
+        return out
+
+
+def sample(lat: Lattices, texts: list[str | None], keys: np.ndarray, k: int = SAMPLES) -> list[list[tuple[np.ndarray, float, float, float]]]:
     """Per text its segmentations in falling order: ids, log_prob, perturbed value, inclusion score."""
-    mark = lat.mark()
-    stretches = [STRETCHES.findall(marked(t)) for t in texts]
-    count = np.array([len(s) for s in stretches], np.int64)
-    begin = np.cumsum(count) - count
-    flat = [s for own in stretches for s in own]
-    start = lat.nodes(flat)
-    size = np.array([len(s) for s in flat], np.int64)
-    # Places are those of characters; further nodes of bytes have no choice, so theirs may meet others'.
-    place = np.cumsum(size) - size
-    owner = np.repeat(np.arange(len(texts)), count)
-    place -= place[begin[owner]] if len(owner) else 0
-    arcs, n = lat.walk(start, place, keys[owner], 0)
-    nodes = _nodes(lat, arcs, start, n)
-    edge = np.concatenate([[0], np.cumsum(n)])
-    roots = -np.log(-np.log(_uniform(keys, np.zeros(len(texts), np.int64), 63)))
-    searches = []
-    for i in range(len(texts)):
-        part = slice(edge[begin[i]], edge[begin[i] + count[i]])
-        searches.append(_Search(keys[i], float(roots[i])))
-        searches[i].add(lat, arcs[part], nodes[part], 0, float(roots[i]), 1)
-    done = [False] * len(texts)
-    for r in range(1, k):
-        todo: list[tuple] = []
-        new_start, new_place, new_keys = [], [], []
-        for i, s in enumerate(searches):
-            found = None if done[i] else s.next()
-            if found is None:
-                done[i] = True
-                continue
-            path, t, bound = found
-            arc = s.branch(lat, path, t, bound, 4 * r)
-            # The stretch of arc t: the arcs before it that end one.
-            which = int(np.count_nonzero(lat.to.data[path["arcs"][:t]] < 0))
-            own = slice(begin[i] + which, begin[i] + count[i])
-            starts, places = start[own].copy(), place[own].copy()
-            on = int(lat.to.data[arc])
-            if on >= 0:
-                places[0] += on - starts[0]
-                starts[0] = on
-            else:
-                starts, places = starts[1:], places[1:]
-            todo.append((i, path, t, arc, bound, len(starts)))
-            new_start.append(starts)
-            new_place.append(places)
-            new_keys.append(np.full(len(starts), keys[i]))
-        if not todo:
-            break
-        starts = np.concatenate(new_start)
-        tails, m = lat.walk(starts, np.concatenate(new_place), np.concatenate(new_keys), 4 * r + 2)
-        tail_nodes = _nodes(lat, tails, starts, m)
-        ends = np.concatenate([[0], np.cumsum(m)])
-        at = 0
-        for i, path, t, arc, bound, size_ in todo:
-            part = slice(ends[at], ends[at + size_])
-            at += size_
-            joined = np.concatenate([path["arcs"][:t], [arc], tails[part]])
-            searches[i].add(lat, joined, np.concatenate([path["nodes"][: t + 1], tail_nodes[part]]), t + 1, bound, 4 * r + 3)
-    out = []
-    for s in searches:
-        left = s.next()
-        kappa = left[2] if left else -np.inf
-        out.append([(lat.piece.data[p["arcs"]].copy(), p["log_prob"], p["gumbel"], 1.0 if kappa == -np.inf else float(-np.expm1(-np.exp(min(p["log_prob"] - kappa, 700.0))))) for p in s.paths])
-    if len(lat.known) > CACHED_STRETCHES:
-        lat.back(mark)
-    return out
+    found = Samples(lat, pa.array(texts, pa.string()), keys, k)
+    return [found.of(i) for i in range(len(texts))]
 
 
 def _nodes(lat: Lattices, arcs: np.ndarray, start: np.ndarray, count: np.ndarray) -> np.ndarray:
@@ -397,13 +444,14 @@ def sampled(docs: DataFrame, model_path: str, k: int = SAMPLES, seed: int = SEED
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lat = lattices(model_path)
-        for batch in text_batches(batches, max_chars=2_000_000):
+        for batch in text_batches(batches):
             keys = np.array([_key(x, seed) for x in batch.column(0).to_pylist()], np.uint64)
-            found = sample(lat, [t or "" for t in batch.column(1).to_pylist()], keys, k)
-            rows = [(i, j, ids.astype("<u4"), lp, g, inc) for i, own in enumerate(found) for j, (ids, lp, g, inc) in enumerate(own)]
-            columns = [batch.column(0).take(pa.array([r[0] for r in rows], pa.int64())), pa.array([r[1] for r in rows], pa.int32()), pa.array([len(r[2]) for r in rows], pa.int64()), pa.array([zlib.crc32(r[2].tobytes()) for r in rows], pa.int64()), *(pa.array([r[c] for r in rows], pa.float64()) for c in (3, 4, 5))]
+            found = Samples(lat, batch.column(1), keys, k)
+            rows = [(i, j, *own) for i in range(batch.num_rows) for j, own in enumerate(found.of(i))]
+            columns = [batch.column(0).take(pa.array([r[0] for r in rows], pa.int64())), pa.array([r[1] for r in rows], pa.int32()), pa.array([len(r[2]) for r in rows], pa.int64()), pa.array([zlib.crc32(r[2]) for r in rows], pa.int64()), *(pa.array([r[c] for r in rows], pa.float64()) for c in (3, 4, 5))]
             if with_ids:
-                columns.append(pa.array([r[2].astype(np.int32) for r in rows], pa.list_(pa.int32())))
+                edges = np.cumsum([0, *(len(r[2]) for r in rows)])
+                columns.append(pa.ListArray.from_arrays(pa.array(edges, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *(r[2] for r in rows)]))))
             yield pa.RecordBatch.from_arrays(columns, names=names + ["ids"] * with_ids)
 
     fields = f"doc_id {kind}, sample int, n_pieces bigint, ids_crc32 bigint, log_prob double, perturbed double, inclusion double" + ", ids array<int>" * with_ids

@@ -270,6 +270,16 @@ def test_segmentation_probabilities():
         assert abs(first[k] / n - p) < 0.03 and abs(second[k] / n - then) < 0.04
 
 
+def test_stretches_of_odd_texts():
+    import pyarrow as pa
+
+    odd = ["a  b\n\n c ", " lead", "\n", "▁ a▁b", f"x{segmentation.CUT}y z", "", None, "\tt\x1dx", "a" * 300 + "  \n▁"]
+    for texts in (odd, [t for t in odd if segmentation.CUT not in (t or "")]):
+        distinct, count, which = segmentation.cut(pa.array(texts, pa.string()))
+        ends = np.cumsum(count)
+        assert [[distinct[k] for k in which[e - n : e]] for e, n in zip(ends, count)] == [segmentation.STRETCHES.findall(segmentation.marked(t or "")) for t in texts]
+
+
 def test_segmentation_round_trip(docs, rows, empty):
     found = segmentation.sampled(docs, PIECES, k=3)
     texts = {d: t or "" for d, t, *_ in rows if d is not None}

@@ -33,7 +33,7 @@ SEQUENCE_TOKENS, END_ID = 4096, 1
 #: Pieces that one task packs at a time; partly filled sequences fuller than this share stay as they are.
 GROUP_PIECES, SETTLED_SHARE = 16_384, 0.97
 #: Strings remembered, and characters in them, up to which more are added; strings encoded at once; bytes of text taken at once.
-CACHED_WORDS, CACHED_CHARS, JOINED_WORDS, BATCH_CHARS = 500_000, 16_000_000, 256, 16_000_000
+CACHED_WORDS, CACHED_CHARS, JOINED_WORDS, BATCH_CHARS = 400_000, 12_000_000, 256, 5_000_000
 
 
 #: A word of letters with marks of punctuation after it.

@@ -2,8 +2,8 @@
 
 The lattice of a text has a node before every character and an arc for every piece of the vocabulary that the text spells there, byte
 pieces where a character has none. A segmentation's probability is proportional to the product of its pieces' weights, 1 / (2 + rank) by
-the vocabulary's order. No piece crosses the beginning of a blank run or a line end, so lattices are made once per distinct stretch
-between those, with each arc's probability given its node (from sums over all ways onward), and a text's lattice is theirs one after another.
+the vocabulary's order. No piece spans two characters that don't stand next to each other in any piece, so texts are cut there, and lattices are made once per
+distinct stretch, with each arc's probability given its node (from sums over all ways onward), and a text's lattice is theirs one after another.
 
 Sampling k segmentations without replacement follows the Gumbel top-k search: the whole space gets a perturbed bound, its best
 segmentation is drawn arc by arc and keeps the bound; what branches off at any arc is a region of its own, whose bound is a Gumbel
@@ -18,7 +18,6 @@ Defined cases: null or empty text has one segmentation, without pieces; a text w
 
 from __future__ import annotations
 
-import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -32,10 +31,7 @@ from pyspark.sql import DataFrame
 
 from .common import text_batches
 
-SAMPLES, SEED, CACHED_STRETCHES, LONG, BLANK = 2, 20_240_601, 300_000, 100, "▁"
-#: What stands between stretches while a text is cut; a text that holds it is cut by STRETCHES.
-CUT = "\x1d\x1e\x1d"
-STRETCHES = re.compile(f"{BLANK}*[^{BLANK}\n]+|{BLANK}+|\n")
+SAMPLES, SEED, CACHED_STRETCHES, LONG, BLANK = 2, 20_240_601, 250_000, 100, "▁"
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
@@ -80,6 +76,13 @@ class Lattices:
         self.weight = {i: -log(2 + i - least) for i in self.pieces.values()}
         self.byte_weight = -log(2 + m.get_piece_size())
         self.longest = max(map(len, self.pieces))
+        #: Numbers of the characters in pieces, by code point (0: in none), and which two stand next to each other in any piece.
+        letters = sorted({c for p in self.pieces for c in p})
+        self.number = np.zeros(0x110000, np.int16)
+        self.number[[ord(c) for c in letters]] = np.arange(1, len(letters) + 1)
+        self.adjacent = np.zeros((len(letters) + 1, len(letters) + 1), bool)
+        pairs = np.array(sorted({x for p in self.pieces for x in zip(map(ord, p), map(ord, p[1:]))}), np.int64).reshape(-1, 2)
+        self.adjacent[self.number[pairs[:, 0]], self.number[pairs[:, 1]]] = True
         #: By length: sorted hashes of all beginnings of pieces, and the piece (-1: none ends there) and its weight in that order.
         self.hashed: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = [(np.zeros(0, np.uint64),) * 3]
         for n in range(1, self.longest + 1):
@@ -93,9 +96,29 @@ class Lattices:
             self.hashed.append((h[order], ids, np.array([self.weight.get(i, -np.inf) for i in ids.tolist()])))
         self.clear()
 
+    def cut(self, texts: pa.Array) -> tuple[pa.Array, np.ndarray, np.ndarray, np.ndarray]:
+        """The distinct stretches of texts, the number of each text's stretches, which they are and where they begin in their text, text by text."""
+        spelt = pc.replace_substring(pc.fill_null(texts, ""), " ", BLANK)
+        spelt = pa.concat_arrays([pc.if_else(pc.equal(spelt, ""), "", pc.binary_join_element_wise(BLANK, spelt, ""))])
+        edges = np.concatenate([[0], np.cumsum(pc.binary_length(spelt).to_numpy(zero_copy_only=False))]).astype(np.int64)
+        held = spelt.buffers()[2]
+        data = np.frombuffer(held, np.uint8)[: edges[-1]] if held is not None else np.zeros(0, np.uint8)
+        codes = np.frombuffer(data.tobytes().decode("utf-8").encode("utf-32-le"), "<u4")
+        at = np.concatenate([np.flatnonzero((data & 0xC0) != 0x80), edges[-1:]])
+        number = self.number[codes]
+        begins = np.ones(len(codes), bool)
+        begins[1:] = ~self.adjacent[number[:-1], number[1:]]
+        first = np.searchsorted(at, edges)
+        begins[first[:-1][np.diff(edges) > 0]] = True
+        starts = np.flatnonzero(begins)
+        offsets = np.concatenate([at[starts], edges[-1:]]).astype(np.int32)
+        coded = pc.dictionary_encode(pa.StringArray.from_buffers(len(starts), pa.py_buffer(offsets), pa.py_buffer(data)))
+        count = np.diff(np.searchsorted(starts, first))
+        return coded.dictionary, count, coded.indices.to_numpy().astype(np.int64), starts - np.repeat(first[:-1], count)
+
     def clear(self) -> None:
         self.known: dict[str, int] = {}
-        self.first, self.piece, self.to, self.log_q, self.upto = _Grown("i4"), _Grown("i4"), _Grown("i4"), _Grown("f8"), _Grown("f8")
+        self.first, self.piece, self.to, self.log_q, self.upto = _Grown("i4"), _Grown("i4"), _Grown("i4"), _Grown("f8"), _Grown("f4")
 
     def mark(self) -> tuple[int, ...]:
         return len(self.known), *(x.n for x in (self.first, self.piece, self.to, self.log_q, self.upto))
@@ -132,7 +155,7 @@ class Lattices:
             piece[i, 0], weight[i, 0] = self.bytes[spelt[0]], len(spelt) * self.byte_weight
             if len(spelt) > 1:
                 chained.append((i, spelt))
-        onward, log_q = np.zeros(n + widest), np.full((n, widest), -np.inf)
+        onward, log_q, chance = np.zeros(n + widest), np.full((n, widest), -np.inf), np.zeros((n, widest))
         order = np.argsort(left, kind="stable")
         edges = np.searchsorted(left[order], np.arange(1, int(left.max()) + 2))
         for d in range(1, int(left.max()) + 1):
@@ -141,11 +164,15 @@ class Lattices:
             if most == d:
                 after[:, d - 1] = 0.0
             ways = weight[at, :most] + after
-            top = ways.max(1)
-            onward[at] = top + np.log(np.exp(ways - top[:, None]).sum(1))
-            log_q[at, :most] = ways - onward[at][:, None]
+            top = ways.max(1, keepdims=True)
+            shares = np.exp(ways - top)
+            total = shares.sum(1, keepdims=True)
+            own = top + np.log(total)
+            onward[at] = own[:, 0]
+            log_q[at, :most] = ways - own
+            chance[at, :most] = shares / total
         there = piece >= 0
-        upto = np.cumsum(np.where(there, np.exp(log_q), 0.0), axis=1)
+        upto = np.cumsum(chance, axis=1)
         upto[np.arange(n), widest - 1 - there[:, ::-1].argmax(1)] = 2.0
         to = base + np.arange(n)[:, None] + np.arange(1, widest + 1)
         to[left[:, None] == np.arange(1, widest + 1)] = -1
@@ -213,15 +240,19 @@ class Lattices:
         return base
 
     def nodes(self, distinct: list[str]) -> np.ndarray:
-        """The first nodes of distinct stretches; an empty one has none."""
-        known = self.known
-        # Those of like lengths are added together, as tables are as wide as the longest among them.
-        new = sorted([s for s in distinct if s and s not in known], key=len)
-        for at in range(0, len(short := [s for s in new if len(s) <= LONG]), 20_000):
-            part = short[at : at + 20_000]
-            known.update(zip(part, self._add_many(part)))
-        known.update((s, self._add(s)) for s in new if len(s) > LONG)
-        return np.array([known[s] if s else -1 for s in distinct], np.int64)
+        """The first nodes of distinct stretches."""
+        found = list(map(self.known.get, distinct))
+        if None in found:
+            # Those of like lengths are added together, as tables are as wide as the longest among them.
+            new = sorted([(len(s), i, s) for i, (s, x) in enumerate(zip(distinct, found)) if x is None])
+            short = [x for x in new if x[0] <= LONG]
+            for at in range(0, len(short), 20_000):
+                part = short[at : at + 20_000]
+                for (_, i, s), node in zip(part, self._add_many([s for *_, s in part])):
+                    self.known[s] = found[i] = node
+            for _, i, s in new[len(short) :]:
+                self.known[s] = found[i] = self._add(s)
+        return np.array(found, np.int64)
 
     def walk(self, start: np.ndarray, place: np.ndarray, keys: np.ndarray, draw: int) -> tuple[np.ndarray, np.ndarray]:
         """Arcs drawn from every start node to its stretch's end, in order, and the number of arcs of each. place: of the start nodes in their texts."""
@@ -323,39 +354,16 @@ def _branch(lat: Lattices, held: _Paths, k: int, t: int, key: np.uint64, left_ou
     return arc
 
 
-def cut(texts: pa.Array) -> tuple[list[str], np.ndarray, np.ndarray]:
-    """The distinct stretches of texts, the number of each text's stretches, and which they are, text by text."""
-    texts = pc.fill_null(texts, "")
-    if pc.any(pc.match_substring(texts, CUT)).as_py():
-        own = [STRETCHES.findall(marked(t)) for t in texts.to_pylist()]
-        number: dict[str, int] = {}
-        which = np.array([number.setdefault(s, len(number)) for x in own for s in x], np.int64)
-        return list(number), np.array([len(x) for x in own], np.int64), which
-    spelt = pc.if_else(pc.equal(texts, ""), "", pc.binary_join_element_wise(" ", texts, ""))
-    spelt = pc.replace_substring_regex(pc.replace_substring(spelt, " ", BLANK), f"((?:{BLANK})+)", f"{CUT}\\1")
-    strings = pc.split_pattern(pc.replace_substring(spelt, "\n", f"{CUT}\n{CUT}"), CUT)
-    coded = pc.dictionary_encode(strings.flatten())
-    which = coded.indices.to_numpy().astype(np.int64)
-    distinct = coded.dictionary.to_pylist()
-    # Cuts next to each other leave empty strings, which aren't stretches.
-    there = np.array([bool(s) for s in distinct], bool)[which] if len(which) else np.zeros(0, bool)
-    edges = strings.offsets.to_numpy() - strings.offsets[0].as_py()
-    return distinct, np.diff(np.concatenate([[0], np.cumsum(there)])[edges]), which[there]
-
-
 class Samples:
     """The samples of a batch of texts: per text its paths in falling order, and kappa."""
 
     def __init__(self, lat: Lattices, texts: pa.Array, keys: np.ndarray, k: int = SAMPLES):
         mark = lat.mark()
-        distinct, count, which = cut(texts)
-        begin = np.cumsum(count) - count
-        start = lat.nodes(distinct)[which]
-        size = np.fromiter(map(len, distinct), np.int64, len(distinct))[which]
         # Places are those of characters; further nodes of bytes have no choice, so theirs may meet others'.
-        place = np.cumsum(size) - size
+        distinct, count, which, place = lat.cut(texts)
+        begin = np.cumsum(count) - count
+        start = lat.nodes(distinct.to_pylist())[which]
         owner = np.repeat(np.arange(len(count)), count)
-        place -= place[begin[owner]] if len(owner) else 0
         arcs, n = lat.walk(start, place, keys[owner], 0)
         edge = np.concatenate([[0], np.cumsum(n)])
         roots = -np.log(-np.log(_uniform(keys, np.zeros(len(count), np.int64), 63)))
@@ -444,7 +452,7 @@ def sampled(docs: DataFrame, model_path: str, k: int = SAMPLES, seed: int = SEED
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lat = lattices(model_path)
-        for batch in text_batches(batches):
+        for batch in text_batches(batches, max_chars=2_000_000):
             keys = np.array([_key(x, seed) for x in batch.column(0).to_pylist()], np.uint64)
             found = Samples(lat, batch.column(1), keys, k)
             rows = [(i, j, *own) for i in range(batch.num_rows) for j, own in enumerate(found.of(i))]

@@ -273,11 +273,18 @@ def test_segmentation_probabilities():
 def test_stretches_of_odd_texts():
     import pyarrow as pa
 
-    odd = ["a  b\n\n c ", " lead", "\n", "▁ a▁b", f"x{segmentation.CUT}y z", "", None, "\tt\x1dx", "a" * 300 + "  \n▁"]
-    for texts in (odd, [t for t in odd if segmentation.CUT not in (t or "")]):
-        distinct, count, which = segmentation.cut(pa.array(texts, pa.string()))
-        ends = np.cumsum(count)
-        assert [[distinct[k] for k in which[e - n : e]] for e, n in zip(ends, count)] == [segmentation.STRETCHES.findall(segmentation.marked(t or "")) for t in texts]
+    lat = segmentation.Lattices(PIECES)
+    odd = ["x", "a  b\n\n c ", " lead", "\n", "▁ a▁b", "", None, "\tt\x1dx 🙂🙂 中文é", "a" * 300 + "  \n▁", "word,### 12ab"]
+    for texts in (odd, odd[5:7], odd[3:]):
+        distinct, count, which, place = lat.cut(pa.array(odd[:1] + texts, pa.string())[1:])
+        distinct, ends = distinct.to_pylist(), np.cumsum(count)
+        parts = [[distinct[k] for k in which[e - n : e]] for e, n in zip(ends, count)]
+        assert ["".join(own) for own in parts] == [segmentation.marked(t or "") for t in texts] and all(map(all, parts))
+        assert place.tolist() == [k for own in parts for k in np.cumsum([0, *map(len, own)])[:-1]]
+        # No piece spans a cut, and a cut is wherever none can.
+        spans = {p[i : i + 2] for p in lat.pieces for i in range(len(p) - 1)}
+        for own in parts:
+            assert all(a[-1] + b[0] not in spans for a, b in zip(own, own[1:])) and all(s[i : i + 2] in spans for s in own for i in range(len(s) - 1))
 
 
 def test_segmentation_round_trip(docs, rows, empty):

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 
 from .common import text_batches
 
-SAMPLES, SEED, CACHED_STRETCHES, LONG, BLANK = 2, 20_240_601, 250_000, 100, "▁"
+SAMPLES, SEED, CACHED_STRETCHES, ADDED, LONG, BLANK = 2, 20_240_601, 180_000, 5_000, 100, "▁"
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
@@ -52,7 +52,8 @@ class _Grown:
     def extend(self, values: list | np.ndarray) -> None:
         end = self.n + len(values)
         if end > len(self.data):
-            self.data = np.resize(self.data, max(end, 2 * len(self.data)))
+            held, self.data = self.data, np.empty(max(end, len(self.data) * 3 // 2), self.data.dtype)
+            self.data[: self.n] = held[: self.n]
         self.data[self.n : end] = values
         self.n = end
 
@@ -246,8 +247,8 @@ class Lattices:
             # Those of like lengths are added together, as tables are as wide as the longest among them.
             new = sorted([(len(s), i, s) for i, (s, x) in enumerate(zip(distinct, found)) if x is None])
             short = [x for x in new if x[0] <= LONG]
-            for at in range(0, len(short), 20_000):
-                part = short[at : at + 20_000]
+            for at in range(0, len(short), ADDED):
+                part = short[at : at + ADDED]
                 for (_, i, s), node in zip(part, self._add_many([s for *_, s in part])):
                     self.known[s] = found[i] = node
             for _, i, s in new[len(short) :]:
@@ -452,7 +453,7 @@ def sampled(docs: DataFrame, model_path: str, k: int = SAMPLES, seed: int = SEED
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         lat = lattices(model_path)
-        for batch in text_batches(batches, max_chars=2_000_000):
+        for batch in text_batches(batches, max_chars=1_500_000):
             keys = np.array([_key(x, seed) for x in batch.column(0).to_pylist()], np.uint64)
             found = Samples(lat, batch.column(1), keys, k)
             rows = [(i, j, *own) for i in range(batch.num_rows) for j, own in enumerate(found.of(i))]

@@ -6,13 +6,13 @@ loss, so texts that share all six minima of one of BANDS bands meet too, and are
 Texts with equal sets are one node.
 
 The search has two passes. In the first, bands' buckets of at most FULL_BUCKET nodes give all pairs, larger ones each node with the
-bucket's hub; most copies are joined by that. In the second, the larger buckets give all remaining pairs: those of nodes that the first
-pass didn't join, met in blocks of about BLOCK nodes. Pairs within a group need no comparison, as only groups are asked for, so a large
+bucket's hub (one order of all nodes chooses hubs, so buckets of one family mostly have the same); most copies are joined by that. In the second, the larger buckets give all remaining pairs: those of nodes that the first
+pass didn't join, met in blocks of about BLOCK nodes, less those whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
+similarity). Pairs within a group need no comparison, as only groups are asked for, so a large
 bucket costs its square only where its texts are unlike. Groups are connected components.
 
-Pairs whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
-similarity) are dropped; the others are decided by their sets, which are made again from the texts of those documents alone, for
-blocks of about SETS of them that are close to each other.
+All pairs are decided by their sets of shingles, which are made again from the texts of those documents alone, for
+blocks of about SETS of them that are close to each other. A Bloom filter of fixed size keeps most other texts out of the shuffle that fetches them.
 
 Defined cases: null or empty texts are alike; rows of one doc_id are one document, which stays or goes whole; rows without an
 id stay; of a group the lowest doc_id stays; an empty table gives no rows; all columns pass.
@@ -28,12 +28,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import simhash
-from .common import staged, text_batches
+from . import simhash, urlfilter
+from .common import drop_staged, staged, text_batches
 from .graph import components
 
 WORDS, SIMILARITY, LEAST = 5, 0.8, 0.7
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 42, 6, 24
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 32, 6, 24
 #: Nodes of a block whose sketches, or whose sets, are compared at once.
 BLOCK, SETS = 1024, 256
 
@@ -81,17 +81,6 @@ def sketches(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node bigint, fp bigint, sketch binary, bands array<bigint>")
 
 
-def _sets(docs: DataFrame) -> DataFrame:
-    """node, shingles (sorted hashes) of every row."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in text_batches(batches):
-            found = [np.unique(simhash.shingle_hashes(text, WORDS)) for text in batch.column(0).to_pylist()]
-            yield pa.RecordBatch.from_arrays([pa.array([_node(x) for x in found], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], names=["node", "shingles"])
-
-    return docs.select("text").mapInArrow(run, "node bigint, shingles binary")
-
-
 def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
     """Estimated similarities of sketches, row by row."""
     return ((one == two).mean(1) - 1 / 256) / (1 - 1 / 256)
@@ -101,29 +90,17 @@ def _bytes(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, SKETCH)
 
 
-def _close(pairs: DataFrame, nodes: DataFrame) -> DataFrame:
-    """Those of pairs (a, b) whose sketches may belong to alike texts."""
-    x = nodes.select(F.col("node").alias("a"), F.col("sketch").alias("sa"))
-    y = nodes.select(F.col("node").alias("b"), F.col("sketch").alias("sb"))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            stays = pa.array(_shares(_bytes(batch.column(2)), _bytes(batch.column(3))) >= LEAST)
-            yield batch.select(["a", "b"]).filter(stays)
-
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "sa", "sb").mapInArrow(run, "a bigint, b bigint")
-
-
 def _pairs(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Pairs a, b of nodes for the first pass, and the rows (key, node) of the buckets too large for all pairs."""
-    keyed = nodes.select("node", F.posexplode("bands").alias("band", "own")).select("node", F.xxhash64("band", "own").alias("key"))
-    size = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min_by("node", F.xxhash64("node", "key")).alias("hub")).filter("n > 1")
+    # One exchange by key serves the counts and the join.
+    keyed = nodes.select("node", F.posexplode("bands").alias("band", "own")).select(F.xxhash64("band", "own").alias("key"), "node").repartition("key")
+    size = keyed.groupBy("key").agg(F.count("*").alias("n"), F.min_by("node", F.xxhash64("node", F.lit(3))).alias("hub")).filter("n > 1")
     met = staged(keyed.join(size, "key"))
     few, many = met.filter(F.col("n") <= FULL_BUCKET), met.filter(F.col("n") > FULL_BUCKET)
     x, y = few.alias("x"), few.alias("y")
     all_pairs = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.node") < F.col("y.node"))).select(F.col("x.node").alias("a"), F.col("y.node").alias("b"))
     star = many.filter("node <> hub").select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b"))
-    return all_pairs.unionByName(star).distinct(), many.select("key", "node")
+    return staged(all_pairs.unionByName(star).distinct()), many.select("key", "node")
 
 
 def _across(many: DataFrame, label: DataFrame, nodes: DataFrame) -> DataFrame:
@@ -197,19 +174,35 @@ def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     key = F.when(F.col("blocks") == 1, F.pmod(F.xxhash64("label"), F.lit(packs))).otherwise(F.xxhash64("label", low, high))
     keyed = pairs.join(place.select(F.col("node").alias("a"), "label", "blocks", F.col("block").alias("a_block")), "a").join(end("b"), "b")
     keyed = staged(keyed.select(key.alias("key"), "a", "b"))
+    drop_staged(place)
     needed = keyed.select(F.col("key").alias("at"), F.explode(F.array("a", "b")).alias("node")).distinct()
-    ids = nodes.join(label.select("node"), "node", "left_semi").select(F.col("first").alias("doc_id"))
-    sets = staged(_sets(docs.select("doc_id", "text").join(ids, "doc_id", "left_semi")).dropDuplicates(["node"]))
+    wanted = staged(needed.join(nodes.select("node", F.col("first").alias("doc_id")), "node"))
+    texts = _maybe(docs.select("doc_id", "text"), wanted.select("doc_id").distinct()).join(wanted, "doc_id").select("at", "node", "text")
 
     def run(pairs: pa.Table, held: pa.Table) -> pa.Table:
-        node, order = np.unique(held["node"].to_numpy(), return_index=True)
-        sets = held["shingles"].to_pylist()
-        a, b = (np.searchsorted(node, pairs[c].to_numpy()) for c in ("a", "b"))
-        found = _joined(a, b, [np.frombuffer(sets[k], np.uint64) for k in order])
-        return pa.table({c: pa.array([int(node[p[k]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
+        sets = {}
+        for node, text in zip(held["node"].to_pylist(), held["text"]):
+            if node not in sets:
+                shingles = np.unique(simhash.shingle_hashes(text.as_py(), WORDS))
+                # Rows of one id with other texts are other nodes.
+                if _node(shingles) == node:
+                    sets[node] = shingles
+        order = np.array(sorted(sets), np.int64)
+        a, b = (np.searchsorted(order, pairs[c].to_numpy()) for c in ("a", "b"))
+        found = _joined(a, b, [sets[k] for k in order.tolist()])
+        return pa.table({c: pa.array([int(order[p[k]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
+
+    out = staged(keyed.groupBy("key").cogroup(texts.groupBy("at")).applyInArrow(run, "a bigint, b bigint"))
+    for done in (keyed, wanted, label):
+        drop_staged(done)
+    return out
+
 
-    held = needed.join(sets, "node").select("at", "node", "shingles")
-    return keyed.groupBy("key").cogroup(held.groupBy("at")).applyInArrow(run, "a bigint, b bigint")
+def _maybe(docs: DataFrame, ids: DataFrame) -> DataFrame:
+    """The rows of docs whose id a Bloom filter of ids (doc_id, distinct) passes: all of those ids and few others."""
+    listed = ids.select(F.col("doc_id").cast("string").alias("form"))
+    filtered, blocks = urlfilter.bloom(listed, ids.count())
+    return urlfilter.passed(docs, F.col("doc_id").cast("string"), filtered, blocks)
 
 
 def groups(docs: DataFrame) -> DataFrame:
@@ -222,10 +215,13 @@ def groups(docs: DataFrame) -> DataFrame:
     lead = lambda c: prints.select(F.col("fp").alias(c), F.col("lead").alias(f"n{c}"))
     near = simhash.links(prints.select("fp")).join(lead("a"), "a").join(lead("b"), "b").select(F.col("na").alias("a"), F.col("nb").alias("b"))
     pairs, many = _pairs(nodes)
-    label = staged(components(_alike(staged(_close(pairs, nodes)), nodes, docs).unionByName(same).unionByName(near)))
+    alike = _alike(pairs, nodes, docs)
+    drop_staged(pairs)
+    label = staged(components(alike.unionByName(same).unionByName(near)))
     rest = staged(_across(many, label, nodes))
     if not rest.isEmpty():
-        label = components(_alike(rest, nodes, docs).unionByName(label.select(F.col("node").alias("a"), F.col("label").alias("b"))))
+        alike = _alike(rest, nodes, docs)
+        label = components(alike.unionByName(label.select(F.col("node").alias("a"), F.col("label").alias("b"))))
     named = nodes.select("node", "first").join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
     least = named.groupBy("label").agg(F.min("first").alias("component_id"))
     return rows.select("doc_id", "node").join(named.select("node", "label").join(least, "label"), "node").select("doc_id", "component_id")

@@ -89,6 +89,15 @@ def bloom(listed: DataFrame, keys: int) -> tuple[DataFrame, int]:
     return listed.groupBy(_block(F.col("form"), blocks).alias("block")).agg(*words), blocks
 
 
+def passed(rows: DataFrame, form: Column, filtered: DataFrame, blocks: int) -> DataFrame:
+    """The rows whose form the filter passes."""
+    within = F.lit(True)
+    for i in range(8):
+        within = within & (F.col(f"w{i}").bitwiseAND(_bit(form, i)) != 0)
+    # At most MOST_BLOCKS rows of 68 bytes.
+    return rows.join(F.broadcast(filtered), _block(form, blocks) == F.col("block")).filter(within).select(*rows.columns)
+
+
 def listed_forms(urls: DataFrame) -> DataFrame:
     """form of every listed URL (column url)."""
     return urls.select(canonical(F.col("url")).alias("form")).filter("form is not null").distinct()
@@ -98,13 +107,9 @@ def hits(pages: DataFrame, urls: DataFrame) -> DataFrame:
     """page_id, form of all listed forms of the pages' URLs: those the filter passes and the exact join keeps."""
     listed = listed_forms(urls)
     filtered, blocks = bloom(listed, listed.count())
-    probes = pages.select("page_id", "url", F.explode(forms(F.col("url"))).alias("form")).withColumn("block", _block(F.col("form"), blocks))
-    within = F.lit(True)
-    for i in range(8):
-        within = within & (F.col(f"w{i}").bitwiseAND(_bit(F.col("form"), i)) != 0)
-    # At most MOST_BLOCKS rows of 68 bytes.
-    passed = probes.join(F.broadcast(filtered), "block").filter(within).select("page_id", "url", "form")
-    return passed.join(listed, "form").select("page_id", "url", "form")
+    probes = pages.select("page_id", "url", F.explode(forms(F.col("url"))).alias("form"))
+    likely = passed(probes, F.col("form"), filtered, blocks)
+    return likely.join(listed, "form").select("page_id", "url", "form")
 
 
 def judged(pages: DataFrame, urls: DataFrame, rules: list[tuple[str, str, str]] = RULES) -> DataFrame:

@@ -16,6 +16,7 @@ both classes every score is the share of label 1, 0 if there are none; null labe
 
 from __future__ import annotations
 
+import pickle
 import re
 import uuid
 from collections import Counter
@@ -302,8 +303,8 @@ def held_out(doc_id) -> "F.Column":
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 3 == 1, F.lit(False))
 
 
-def sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> list[tuple[str, int]]:
-    """Text and label of at most `rows` documents of label 1, and CLEAN_SHARE times as many of label 0, that aren't held out."""
+def sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> DataFrame:
+    """text and y of at most `rows` documents of label 1, and CLEAN_SHARE times as many of label 0, that aren't held out; in one partition, in a fixed order."""
     known = labels.select(F.col("doc_id"), F.col("toxic").cast("int").alias("y")).filter("y in (0, 1) and doc_id is not null").filter(~held_out(F.col("doc_id")))
     rank = F.xxhash64(F.col("doc_id"), F.lit(3))
     some = None
@@ -311,17 +312,25 @@ def sample(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> list[
         lowest = known.filter(F.col("y") == y).groupBy("doc_id", "y").agg(F.min(rank).alias("r")).orderBy("r", "doc_id").limit(rows if y else CLEAN_SHARE * rows)
         some = lowest if some is None else some.unionByName(lowest)
     # At most (1 + CLEAN_SHARE) * rows ids: a bound that doesn't depend on the tables.
-    found = docs.select("doc_id", "text").join(F.broadcast(some), "doc_id").select("r", "y", "doc_id", "text").orderBy("r", "doc_id", "text").collect()
-    return [(r["text"], r["y"]) for r in found]
+    found = docs.select("doc_id", "text").join(F.broadcast(some), "doc_id")
+    return found.repartition(1).sortWithinPartitions("r", "y", "doc_id", "text").select("text", "y")
 
 
 def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> GatedNetwork | float:
-    """The network, or the share of label 1 where the sample holds one class only."""
-    known = sample(docs, labels, rows)
-    y = np.array([k for _, k in known])
-    if len(set(y.tolist())) < 2:
-        return float(y.mean()) if len(y) else 0.0
-    return train([t for t, _ in known], y)
+    """The network, or the share of label 1 where the sample holds one class only. One task trains; the driver gets the parameters alone."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        texts: list[str | None] = []
+        labels: list[int] = []
+        for batch in batches:
+            texts += batch.column(0).to_pylist()
+            labels += batch.column(1).to_pylist()
+        y = np.array(labels)
+        made = train(texts, y) if len(set(labels)) > 1 else float(y.mean()) if labels else 0.0
+        yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(made)], pa.binary())], names=["net"])
+
+    made = sample(docs, labels, rows).mapInArrow(run, "net binary").first()
+    return pickle.loads(made["net"]) if made else 0.0
 
 
 _SCORERS: dict[str, Scorer] = {}

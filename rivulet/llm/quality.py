@@ -33,6 +33,8 @@ LEAST_WORDS, MOST_REPEATED_PERCENT = 50, 50
 #: distribution's factor for the covariance of half the rows, and standard deviations that always count as usual.
 CUTOFF, HALF_FACTOR, FLOORS = 27.0, 2.11, (0.08, 0.06, 0.04, 0.04)
 STEPS, LEAST_ROWS, BINS_PER_E = 6, 50, 32
+#: Groups up to which estimates are broadcast; parts of a group beyond that.
+FEW_GROUPS, SALTS = 20_000, 32
 _WHITE, _P = " \t\n\x0b\x0c\r", 4
 
 
@@ -137,20 +139,34 @@ def _from_moments(ridge: list[float]) -> dict[str, Column]:
     return _scatter_columns(mean, {(i, j): F.col(f"q{i}{j}") / F.col("n") - mean[i] * mean[j] for i, j in _PAIRS}, ridge)
 
 
+def _beside(rows: DataFrame, small: DataFrame, groups: int, key: Column, how: str = "inner") -> DataFrame:
+    """rows joined with small (column key, once per group; at most `groups` rows) where key says so, without small's key.
+
+    Up to FEW_GROUPS rows, some 200 bytes each, small is broadcast. Beyond that both sides are dealt by key and one of SALTS numbers, so that a
+    group with a large share of the rows doesn't lie in one task.
+    """
+    if groups <= FEW_GROUPS:
+        return rows.join(F.broadcast(small.withColumnRenamed("key", "__own")), key == F.col("__own"), how).drop("__own")
+    dealt = small.withColumnRenamed("key", "__own").withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salted = rows.withColumn("__row", F.pmod(F.xxhash64("__x"), F.lit(SALTS)).cast("int"))
+    return salted.join(dealt, (key == F.col("__own")) & (F.col("__row") == F.col("__salt")), how).drop("__own", "__row", "__salt")
+
+
 def estimates(rows: DataFrame) -> DataFrame:
     """key with m*, l* (centre, and factor of the scatter that squared_distance takes) of every group; rows: key, __x; best staged."""
     x = [F.get("__x", F.lit(i)) for i in range(_P)]
     marks = rows.groupBy("key").agg(F.count("*").alias("rows"), *(F.percentile_approx(x[i], F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)), 1000).alias(f"t{i}") for i in range(_P))).filter(F.col("rows") >= LEAST_ROWS)
     scale = [F.greatest((F.get(f"t{i}", F.lit(2)) - F.get(f"t{i}", F.lit(0))) * 0.7413, F.lit(FLOORS[i] / 8)) for i in range(_P)]
     marks = staged(marks.select("key", "rows", *(F.get(f"t{i}", F.lit(1)).alias(f"c{i}") for i in range(_P)), *(s.alias(f"d{i}") for i, s in enumerate(scale))))
+    groups = marks.count()
     plain = marks.select("key", "rows", F.lit(0).alias("start"), *(c.alias(k) for k, c in _scatter_columns([F.col(f"c{i}") for i in range(_P)], {(i, j): F.col(f"d{i}") * F.col(f"d{i}") if i == j else F.lit(0.0) for i, j in _PAIRS}, _RIDGE).items()))
     z = [F.tanh((x[i] - F.col(f"c{i}")) / F.col(f"d{i}")) for i in range(_P)]
-    wrapped = rows.join(marks, "key").groupBy("key").agg(*_moments(z)).join(marks, "key")
+    wrapped = _beside(rows, marks, groups, F.col("key")).groupBy("key").agg(*_moments(z)).join(marks, "key")
     wrapped = wrapped.select("key", "rows", F.lit(1).alias("start"), *(c.alias(k) for k, c in _scatter_columns([F.col(f"c{i}") for i in range(_P)], {(i, j): F.col(f"q{i}{j}") / F.col("n") * F.col(f"d{i}") * F.col(f"d{j}") for i, j in _PAIRS}, _RIDGE).items()))
     params = staged(_cholesky(plain.unionByName(wrapped)))
     upto = Window.partitionBy("key", "start").orderBy("bin").rowsBetween(Window.unboundedPreceding, 0)
     for _ in range(STEPS):
-        bins = rows.join(params, "key").select("key", "rows", "start", F.floor(F.log(squared_distance(F.col("__x")) + 1e-6) * BINS_PER_E).cast("int").alias("bin"), "__x")
+        bins = _beside(rows, params, 2 * groups, F.col("key")).select("key", "rows", "start", F.floor(F.log(squared_distance(F.col("__x")) + 1e-6) * BINS_PER_E).cast("int").alias("bin"), "__x")
         summed = bins.groupBy("key", "rows", "start", "bin").agg(*_moments(x))
         names = ["n", *(f"s{i}" for i in range(_P)), *(f"q{i}{j}" for i, j in _PAIRS)]
         run = summed.select("key", "rows", "start", "bin", *(F.sum(c).over(upto).alias(c) for c in names)).filter(2 * F.col("n") >= F.col("rows") + _P + 1)
@@ -172,10 +188,10 @@ def fit(stats: DataFrame) -> DataFrame:
 
 def judged(stats: DataFrame, params: DataFrame) -> DataFrame:
     """stats with __kept; the narrowest estimate there is counts."""
-    found = stats
+    found, groups = stats, params.count()
     for i, key in enumerate(levels(F.col("__lang"), F.col("__source"))):
-        own = params.select(F.col("key").alias(f"__k{i}"), F.struct(*(c for c in params.columns if c != "key")).alias(f"__e{i}"))
-        found = found.join(own, key == F.col(f"__k{i}"), "left")
+        own = params.select("key", F.struct(*(c for c in params.columns if c != "key")).alias(f"__e{i}"))
+        found = _beside(found, own, groups, key, "left")
     found = found.withColumn("__e", F.coalesce("__e0", "__e1", "__e2"))
     flat = found.select(*stats.columns, *(F.col(f"__e.{c}").alias(c) for c in params.columns if c != "key"))
     inlier = F.coalesce(squared_distance(F.col("__x")) <= CUTOFF, F.lit(True))

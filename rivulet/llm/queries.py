@@ -46,18 +46,22 @@ def op7_text_to_tag_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_merkle_fixity(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The archives of all pages against a replica in which the first character of every 97th page's content has changed."""
     pages = table(spark, sf_dir, "pages")
-    hurt = F.when(F.col("page_id") % 97 == 13, F.concat(F.lit("?"), F.substring("html", 2, 2**31 - 1))).otherwise(F.col("html"))
+    hurt = F.when(F.col("page_id") % 97 == 13, F.concat(F.lit("?"), F.substring(F.coalesce("html", F.lit("")), 2, 2**31 - 1))).otherwise(F.col("html"))
     found = warc.audit(warc.archived(pages), warc.archived(pages.withColumn("html", hurt)))
     return found.select(F.col("key").alias("page_id"), "archive", "number", "offset", "length", "sha256", "intact")
 
 
-#: The blocked list: whole hosts by their roots, a folder and a page.
+#: Listed besides single pages: whole hosts by their roots, a folder and a page.
 LISTED_URLS = ["http://spam-farm.example.org/", "http://cheap-pills.example.com/", "http://casino-win.example.com/", "http://ads-track.example.com/", "http://blog.theres.example.com/es/", "https://therha.example.com/en/676"]
+#: Of every so many page ids one whose URL is listed.
+LISTED_EVERY, LISTED_REST = 23, 5
 
 
 def op8_bloom_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
-    urls = spark.createDataFrame([(u,) for u in LISTED_URLS], "url string")
-    return urlfilter.judged(table(spark, sf_dir, "pages"), urls)
+    """The blocked list grows with the table: the URL of one page in LISTED_EVERY, and LISTED_URLS."""
+    pages = table(spark, sf_dir, "pages")
+    urls = pages.filter(F.col("page_id") % LISTED_EVERY == LISTED_REST).select("url").unionByName(spark.createDataFrame([(u,) for u in LISTED_URLS], "url string"))
+    return urlfilter.judged(pages, urls)
 
 
 def op3_gumbel_segmentations(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -86,7 +90,6 @@ ORACLES = {
         named AS (
             SELECT page_id, bare, coalesce(lower(regexp_extract(rest, '^[^/?#]*')), '') AS host, coalesce(regexp_extract(split_part(split_part(rest, '?', 1), '#', 1), '/.*$'), '') AS path
             FROM parts),
-        listed(form) AS (VALUES ('spam-farm.example.org/'), ('cheap-pills.example.com/'), ('casino-win.example.com/'), ('ads-track.example.com/'), ('blog.theres.example.com/es/'), ('therha.example.com/en/676')),
         ruled AS (
             SELECT *, regexp_replace(host, '^www\.', '') AS own,
                 CASE WHEN (host = 'example.net' OR host LIKE '%.example.net') AND path LIKE '/en/%' THEN 'example.net/en/'
@@ -94,11 +97,15 @@ ORACLES = {
                      WHEN (host = 'org' OR host LIKE '%.org') AND path LIKE '/fr/%' THEN 'org/fr/'
                      WHEN (host = 'net' OR host LIKE '%.net') AND path LIKE '/%' THEN 'net/' END AS rule
             FROM named),
+        spelt AS (
+            SELECT page_id, own, CASE WHEN path = '' THEN '/' ELSE path END AS whole, CASE WHEN instr(bare, '?') > 0 THEN substr(bare, instr(bare, '?')) ELSE '' END AS query
+            FROM ruled WHERE own <> ''),
+        listed(site, tail) AS (
+            VALUES ('spam-farm.example.org', '/'), ('cheap-pills.example.com', '/'), ('casino-win.example.com', '/'), ('ads-track.example.com', '/'), ('blog.theres.example.com', '/es/'), ('therha.example.com', '/en/676')
+            UNION SELECT own, whole || query FROM spelt WHERE page_id % 23 = 5),
         hit AS (
-            SELECT DISTINCT page_id FROM ruled, listed
-            WHERE (own = split_part(form, '/', 1) OR own LIKE '%.' || split_part(form, '/', 1))
-            AND (substr(form, instr(form, '/')) IN (path, path || CASE WHEN instr(bare, '?') > 0 THEN substr(bare, instr(bare, '?')) ELSE '' END)
-                OR (form LIKE '%/' AND starts_with(path, substr(form, instr(form, '/'))))))
+            SELECT DISTINCT page_id FROM spelt JOIN listed ON own = site OR own LIKE '%.' || site
+            WHERE tail IN (whole, whole || query) OR (tail LIKE '%/' AND starts_with(whole, tail)))
         SELECT page_id, host, path, rule,
             CASE WHEN rule IN ('example.net/en/', 'org/fr/') THEN 'allow' WHEN rule IS NOT NULL THEN 'block'
                  WHEN hit.page_id IS NOT NULL THEN 'block' ELSE 'allow' END AS verdict

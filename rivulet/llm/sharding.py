@@ -7,7 +7,7 @@ same way and permutes it over its rows, so a partition is never held whole. Afte
 rows carry a random number, go to one of its equal ranges, and are ordered in it. Everything random follows from
 the seed, the partition and the row's place in it, so a task that runs again deals the same rows the same way.
 
-Only the row counts of the partitions and the matrix reach the driver: partitions times shards numbers.
+Only the row counts of the partitions reach the driver, which draws the matrix, partitions times shards numbers; each partition's row of it travels ahead of the partition's rows.
 
 Defined cases: null or empty texts, null and repeated ids, repeated rows are rows like others; fewer rows than shards leave
 some shards empty; an empty table gives no rows; all columns of the input pass, those named like the added ones excepted.
@@ -92,29 +92,33 @@ def dealt(df: DataFrame, shards: int = SHARDS, seed: int = SEED) -> DataFrame:
     rows = staged(df.select(*own, F.spark_partition_id().alias("__part"), F.monotonically_increasing_id().alias("__place")))
     found = sorted((r["__part"], r["n"]) for r in rows.groupBy("__part").agg(F.count("*").alias("n")).collect())
     matrix = communication_matrix([n for _, n in found], shards, seed)
-    plan = {part: matrix[i] for i, (part, _) in enumerate(found)}
-    at = len(own)
+    # Each partition's row of the matrix goes ahead of its rows through the exchange, so no task gets the matrix.
+    plan = df.sparkSession.createDataFrame([(part, -1, counts.tolist()) for (part, _), counts in zip(found, matrix)], "__part int, __place bigint, __counts array<bigint>")
+    led = rows.withColumn("__counts", F.lit(None).cast("array<bigint>")).unionByName(plan, allowMissingColumns=True)
+    at, size = len(own), len(own) + 2
 
     def assign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Batches of one partition after another, in the order of their rows."""
-        part, left, rng = None, None, None
+        left, rng = None, None
         for batch in batches:
-            parts = batch.column(at).to_numpy()
+            parts, places = batch.column(at).to_numpy(), batch.column(at + 1).to_numpy()
             shard, random = np.empty(len(parts), np.int32), np.empty(len(parts), np.int64)
-            edges = np.flatnonzero(np.r_[True, parts[1:] != parts[:-1], True]) if len(parts) else np.zeros(1, int)
+            heads = np.flatnonzero(places < 0)
+            edges = np.unique(np.concatenate([[0], heads, heads + 1, [len(parts)]]))
             for a, b in zip(edges, edges[1:]):
-                if parts[a] != part:
-                    part = parts[a]
-                    left, rng = plan[part].copy(), np.random.default_rng([seed, int(part)])
-                counts = draw_counts(rng, left, b - a)
+                if places[a] < 0:
+                    left, rng = np.array(batch.column(size)[int(a)].as_py(), np.int64), np.random.default_rng([seed, int(parts[a])])
+                    continue
+                counts = draw_counts(rng, left, int(b - a))
                 left -= counts
                 shard[a:b] = rng.permutation(np.repeat(np.arange(shards, dtype=np.int32), counts))
                 random[a:b] = rng.integers(0, 1 << 62, b - a)
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(shard), pa.array(random)], names=[*batch.schema.names, "__shard", "__random"])
+            made = pa.RecordBatch.from_arrays([*batch.columns[:size], pa.array(shard), pa.array(random)], names=[*batch.schema.names[:size], "__shard", "__random"])
+            yield made.filter(pa.array(places >= 0))
 
     schema = T.StructType([*rows.schema.fields, T.StructField("__shard", T.IntegerType()), T.StructField("__random", T.LongType())])
     # A partition's rows lie in one task, in order: the exchange is by its number, the sort by place.
-    sent = rows.repartition(max(1, len(found)), "__part").sortWithinPartitions("__part", "__place").mapInArrow(assign, schema)
+    sent = led.repartition(max(1, len(found)), "__part").sortWithinPartitions("__part", "__place").mapInArrow(assign, schema)
     sent = staged(sent.withColumn("__bucket", (F.col("__random") / F.lit(float(1 << 62)) * max(1, -(-sum(n for _, n in found) // (shards * BUCKET_ROWS)) * 4)).cast("int")))
     before = Window.partitionBy("__shard").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1)
     base = sent.groupBy("__shard", "__bucket").agg(F.count("*").alias("n")).select("__shard", "__bucket", F.coalesce(F.sum("n").over(before), F.lit(0)).alias("__base"))

@@ -59,18 +59,17 @@ def canonical(url: Column) -> Column:
     return F.when(host != "", F.concat(host, path, query))
 
 
-def forms(url: Column) -> Column:
-    """The canonical form and its prefixes, longest first, repeats removed."""
-    whole = canonical(url)
-    host = F.substring_index(whole, "/", 1)
-    tail = F.substr(whole, F.length(host) + 1)
-    path = F.substring_index(tail, "?", 1)
-    labels = F.split(host, r"\.")
-    hosts = F.transform(F.sequence(F.lit(1), F.greatest(F.size(labels) - 1, F.lit(1))), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    steps = F.split(path, "/")
-    folders = F.transform(F.sequence(F.lit(1), F.greatest(F.size(steps) - 1, F.lit(1))), lambda i: F.concat(F.array_join(F.slice(steps, 1, i), "/"), F.lit("/")))
-    tails = F.array_distinct(F.concat(F.array(tail, path), F.reverse(folders)))
-    return F.when(whole.isNotNull(), F.array_distinct(F.flatten(F.transform(hosts, lambda h: F.transform(tails, lambda t: F.concat(h, t))))))
+def with_forms(rows: DataFrame) -> DataFrame:
+    """rows (column url) with form: a row for the canonical form and each of its prefixes, repeats removed; none for what has no host."""
+    # One step after another, so that no step's expression is written into the next one's lambdas.
+    own = rows.columns
+    parts = rows.withColumn("__whole", canonical(F.col("url"))).filter("__whole is not null")
+    parts = parts.withColumn("__host", F.substring_index("__whole", "/", 1)).withColumn("__tail", F.substr("__whole", F.length("__host") + 1))
+    parts = parts.withColumn("__path", F.substring_index("__tail", "?", 1)).withColumn("__labels", F.split("__host", r"\.")).withColumn("__steps", F.split("__path", "/"))
+    hosts = F.transform(F.sequence(F.lit(1), F.greatest(F.size("__labels") - 1, F.lit(1))), lambda i: F.array_join(F.slice("__labels", i, F.size("__labels")), "."))
+    folders = F.transform(F.sequence(F.lit(1), F.greatest(F.size("__steps") - 1, F.lit(1))), lambda i: F.concat(F.array_join(F.slice("__steps", F.lit(1), i), "/"), F.lit("/")))
+    each = parts.select(*own, F.explode(hosts).alias("__host"), F.array_distinct(F.concat(F.array("__tail", "__path"), folders)).alias("__tails"))
+    return each.select(*own, "__host", F.explode("__tails").alias("__tail")).select(*own, F.concat("__host", "__tail").alias("form"))
 
 
 def _block(form: Column, blocks: int) -> Column:
@@ -107,7 +106,7 @@ def hits(pages: DataFrame, urls: DataFrame) -> DataFrame:
     """page_id, form of all listed forms of the pages' URLs: those the filter passes and the exact join keeps."""
     listed = listed_forms(urls)
     filtered, blocks = bloom(listed, listed.count())
-    probes = pages.select("page_id", "url", F.explode(forms(F.col("url"))).alias("form"))
+    probes = with_forms(pages.select("page_id", "url"))
     likely = passed(probes, F.col("form"), filtered, blocks)
     return likely.join(listed, "form").select("page_id", "url", "form")
 
@@ -119,6 +118,8 @@ def judged(pages: DataFrame, urls: DataFrame, rules: list[tuple[str, str, str]]
     ruled = pages.select("page_id", "url", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
     ruled = ruled.select("page_id", "url", "host", "path", rule.alias("rule"), verdict.alias("said"))
     # The list is asked by URL and only where no rule has decided; a URL that many rows share is asked once.
-    asked = ruled.filter("said is null and url is not null").select(F.lit(0).alias("page_id"), "url").distinct()
+    # So many partitions whatever their bytes, as each URL has many forms.
+    spread = max(2, int(pages.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    asked = ruled.filter("said is null and url is not null").select(F.lit(0).alias("page_id"), "url").repartition(spread, "url").distinct()
     found = hits(asked, urls).select("url").distinct().withColumn("hit", F.lit(True))
     return ruled.join(found, "url", "left").select("page_id", "host", "path", "rule", F.coalesce("said", F.when(F.col("hit"), "block").otherwise("allow")).alias("verdict"))

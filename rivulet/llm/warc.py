@@ -42,9 +42,17 @@ def archived(pages: DataFrame, key: str = "page_id", url: str = "url", content:
     text = record_text(F.col(key), F.col(url), F.col(content))
     rows = pages.select(F.col(key).alias("key"), F.octet_length(text).cast("long").alias("length"), F.sha2(text.cast("binary"), 256).alias("sha256"))
     rows = rows.withColumn("archive", F.coalesce(F.floor(F.col("key") / ARCHIVE_RECORDS).cast("long"), F.lit(-1).cast("long")))
-    order = Window.partitionBy("archive").orderBy("key", "sha256")
-    placed = rows.withColumn("number", F.row_number().over(order) - 1)
-    return placed.withColumn("offset", F.coalesce(F.sum("length").over(order.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("long"))).select("archive", F.col("number").cast("long").alias("number"), "offset", "length", "key", "sha256")
+    # Equal records are counted, and a key's distinct ones numbered by parts of their hashes, so that no key lies in one task, null ones included.
+    alike = rows.groupBy("archive", "key", F.substring("sha256", 1, 2).alias("part"), "sha256", "length").agg(F.count("*").alias("n"))
+    parts = alike.groupBy("archive", "key", "part").agg(F.sum("n").alias("records"), F.sum(F.col("n") * F.col("length")).alias("bytes"))
+    before = Window.partitionBy("archive").orderBy("key", "part").rowsBetween(Window.unboundedPreceding, -1)
+    upto = lambda c, window: F.coalesce(F.sum(c).over(window), F.lit(0)).cast("long")
+    base = parts.select(F.col("archive").alias("a"), F.col("key").alias("k"), F.col("part").alias("p"), upto("records", before).alias("first"), upto("bytes", before).alias("begin"))
+    within = Window.partitionBy("archive", "key", "part").orderBy("sha256").rowsBetween(Window.unboundedPreceding, -1)
+    placed = alike.withColumn("lead", upto("n", within)).withColumn("skip", upto(F.col("n") * F.col("length"), within))
+    placed = placed.join(base, (F.col("archive") == F.col("a")) & F.col("key").eqNullSafe(F.col("k")) & (F.col("part") == F.col("p")))
+    each = placed.select("archive", "key", "sha256", "length", "first", "begin", "lead", "skip", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1)).alias("i"))
+    return each.select("archive", (F.col("first") + F.col("lead") + F.col("i")).alias("number"), (F.col("begin") + F.col("skip") + F.col("i") * F.col("length")).alias("offset"), "length", "key", "sha256")
 
 
 def _node(level: int, number: Column, offset: Column, length: Column, children: Column) -> Column:

@@ -372,7 +372,7 @@ def test_merkle_audit_of_surplus_records(spark, monkeypatch):
     assert Counter(r["intact"] for r in warc.audit(whole.limit(0), whole).collect()) == {False: n}
 
 
-def test_quality_counts_and_outliers(spark, docs, rows, empty):
+def test_quality_counts_and_outliers(spark, docs, rows, empty, monkeypatch):
     import re
 
     found = Counter(tuple(r)[:7] for r in quality.quality(docs).collect())
@@ -393,6 +393,9 @@ def test_quality_counts_and_outliers(spark, docs, rows, empty):
     kept = {r["doc_id"] for r in quality.quality(spark.createDataFrame(many, "doc_id bigint, text string, lang string, source string")).filter("kept").collect()}
     assert kept == set(range(300))
     assert {r["doc_id"] for r in quality.keep(spark.createDataFrame(many, "doc_id bigint, text string, lang string, source string")).collect()} == kept
+    # More groups than are broadcast.
+    monkeypatch.setattr(quality, "FEW_GROUPS", 0)
+    assert {r["doc_id"] for r in quality.keep(spark.createDataFrame(many, "doc_id bigint, text string, lang string, source string")).collect()} == kept
 
 
 def test_quality_groups_with_nulls(spark):

@@ -7,11 +7,11 @@ Texts with equal sets are one node.
 
 The search has two passes. In the first, bands' buckets of at most FULL_BUCKET nodes give all pairs, larger ones each node with the
 bucket's hub (one order of all nodes chooses hubs, so buckets of one family mostly have the same); most copies are joined by that. In the second, the larger buckets give all remaining pairs: those of nodes that the first
-pass didn't join, met in blocks of about BLOCK nodes, less those whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
-similarity). Pairs within a group need no comparison, as only groups are asked for, so a large
-bucket costs its square only where its texts are unlike. Groups are connected components.
+pass didn't join, met in blocks of about BLOCK nodes (fewer long ones), less those whose share of equal bytes among SKETCH min-hashes, corrected for chance, is below LEAST (four standard errors under the
+similarity). A block compares its pairs where they meet and gives only links that join more than its others do. Pairs within a group need no comparison, as only groups are asked for, so a large
+bucket costs comparisons in proportion to its square only where its texts are unlike. Groups are connected components.
 
-All pairs are decided by their sets of shingles, which are made again from the texts of those documents alone, for
+All pairs are decided by their sets of shingles, which are made again from the texts of those documents alone, in the first pass for
 blocks of about SETS of them that are close to each other. A Bloom filter of fixed size keeps most other texts out of the shuffle that fetches them.
 
 Defined cases: null or empty texts are alike; rows of one doc_id are one document, which stays or goes whole; rows without an
@@ -33,9 +33,9 @@ from .common import drop_staged, staged, text_batches
 from .graph import components
 
 WORDS, SIMILARITY, LEAST = 5, 0.8, 0.7
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 32, 6, 24
-#: Nodes of a block whose sketches, or whose sets, are compared at once.
-BLOCK, SETS = 1024, 256
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 32, 6, 6
+#: Nodes of a block whose sketches, or whose sets, are compared at once; a set of so many shingles counts as one node more.
+BLOCK, SETS, LONG_SET = 1024, 256, 2_000
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
@@ -43,10 +43,10 @@ def _multipliers() -> tuple[np.ndarray, np.ndarray]:
     return rng.integers(0, 1 << 31, SKETCH, np.uint32) * np.uint32(2) + np.uint32(1), rng.integers(0, 1 << 32, SKETCH, np.uint32)
 
 
-def minima(hashes: np.ndarray) -> np.ndarray:
-    """SKETCH min-hashes of a set of 64-bit hashes; all ones for the empty set."""
-    a, b = _multipliers()
-    low = np.full(SKETCH, 0xFFFFFFFF, np.uint32)
+def minima(hashes: np.ndarray, n: int = SKETCH) -> np.ndarray:
+    """The first n min-hashes of a set of 64-bit hashes; all ones for the empty set."""
+    a, b = (x[:n] for x in _multipliers())
+    low = np.full(n, 0xFFFFFFFF, np.uint32)
     short = (hashes ^ (hashes >> np.uint64(32))).astype(np.uint32)
     for at in range(0, len(short), 1024):
         mixed = short[at : at + 1024, None] * a + b
@@ -60,25 +60,36 @@ def _node(shingles: np.ndarray) -> int:
     return int(np.uint64(xxhash.xxh64_intdigest(shingles.astype("<u8").tobytes(), 42)).astype(np.int64))
 
 
-def sketches(docs: DataFrame) -> DataFrame:
-    """doc_id, node (number of the set of shingles), fp (SimHash), sketch (a byte of each minimum), bands (hashes of the bands) of every row."""
+def _sketch(shingles: np.ndarray) -> bytes:
+    """A byte of each minimum."""
+    return minima(shingles).astype(np.uint8).tobytes()
+
+
+def banded(docs: DataFrame) -> DataFrame:
+    """doc_id, node (number of the set of shingles), size (of the set), fp (SimHash), bands (hashes of the bands) of every row."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         mix = np.random.default_rng(5).integers(1, 1 << 62, BAND_ROWS, np.uint64) | np.uint64(1)
         for batch in text_batches(batches):
-            numbers, prints, marks, bands = [], [], [], []
+            numbers, sizes, prints, bands = [], [], [], []
             for text in batch.column(1).to_pylist():
                 hashes = simhash.shingle_hashes(text, WORDS)
                 shingles = np.unique(hashes)
-                low = minima(shingles)
+                low = minima(shingles, BANDS * BAND_ROWS)
                 numbers.append(_node(shingles))
+                sizes.append(len(shingles))
                 prints.append(simhash.fingerprint(hashes))
-                marks.append(low.astype(np.uint8).tobytes())
-                bands.append((low[: BANDS * BAND_ROWS].reshape(BANDS, BAND_ROWS).astype(np.uint64) * mix).sum(1, dtype=np.uint64).view(np.int64))
-            columns = [batch.column(0), pa.array(numbers, pa.int64()), pa.array(prints, pa.int64()), pa.array(marks, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
-            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "node", "fp", "sketch", "bands"])
+                bands.append((low.reshape(BANDS, BAND_ROWS).astype(np.uint64) * mix).sum(1, dtype=np.uint64).view(np.int64))
+            columns = [batch.column(0), pa.array(numbers, pa.int64()), pa.array(sizes, pa.int64()), pa.array(prints, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "node", "size", "fp", "bands"])
+
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node bigint, size bigint, fp bigint, bands array<bigint>")
+
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node bigint, fp bigint, sketch binary, bands array<bigint>")
+def _texts(docs: DataFrame, nodes: DataFrame, asked: DataFrame) -> DataFrame:
+    """node, text of the nodes in asked (node, distinct); a row whose text belongs to another node of the same id may be among them."""
+    wanted = staged(asked.join(nodes.select("node", F.col("first").alias("doc_id")), "node"))
+    return _maybe(docs.select("doc_id", "text"), "doc_id", wanted.select("doc_id").distinct()).join(wanted, "doc_id").select("node", "text")
 
 
 def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
@@ -86,9 +97,6 @@ def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
     return ((one == two).mean(1) - 1 / 256) / (1 - 1 / 256)
 
 
-def _bytes(column: pa.ChunkedArray | pa.Array) -> np.ndarray:
-    return np.frombuffer(b"".join(column.to_pylist()), np.uint8).reshape(-1, SKETCH)
-
 
 def _pairs(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Pairs a, b of nodes for the first pass, and the rows (key, node) of the buckets too large for all pairs."""
@@ -103,47 +111,59 @@ def _pairs(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
     return staged(all_pairs.unionByName(star).distinct()), many.select("key", "node")
 
 
-def _across(many: DataFrame, label: DataFrame, nodes: DataFrame) -> DataFrame:
-    """All pairs a, b of one key in many (key, node) that have different labels and whose sketches may belong to alike texts.
+def _across(many: DataFrame, label: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
+    """Links a, b between nodes of one key in many (key, node) that have different labels, as many as join all that are alike.
 
     The nodes of a key's commonest label form blocks of their own, which only meet the blocks of the other nodes.
     """
-    own = staged(many.join(label, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")))
-    shares = own.groupBy("key", "label").agg(F.count("*").alias("n"))
-    parts = shares.groupBy("key").agg(F.sum("n").alias("all"), F.max("n").alias("most"), F.max_by("label", F.struct("n", "label")).alias("common")).filter("all > most")
+    own = staged(many.join(label, "node", "left").select("key", "node", F.coalesce("label", "node").alias("label")).join(nodes.select("node", (1 + F.col("size") / LONG_SET).alias("weight")), "node"))
+    shares = own.groupBy("key", "label").agg(F.sum("weight").alias("n"))
+    parts = shares.groupBy("key").agg(F.sum("n").alias("all"), F.max("n").alias("most"), F.count("*").alias("labels"), F.max_by("label", F.struct("n", "label")).alias("common")).filter("labels > 1")
     blocks = lambda n: F.ceil(n / BLOCK).cast("int")
-    parts = parts.select("key", "common", blocks(F.col("all") - F.col("most")).alias("others"), blocks(F.col("most")).alias("commons"))
+    parts = parts.select("key", "common", F.greatest(blocks(F.col("all") - F.col("most")), F.lit(1)).alias("others"), blocks(F.col("most")).alias("commons"))
     salt, is_common = F.xxhash64("node", F.lit(7)), F.col("label") == F.col("common")
     placed = own.join(parts, "key").withColumn("block", F.when(is_common, F.col("others") + F.pmod(salt, "commons")).otherwise(F.pmod(salt, "others")).cast("int"))
     last = F.when(is_common, F.col("others")).otherwise(F.col("others") + F.col("commons")) - 1
     spread = placed.select("key", "node", "label", "block", F.explode(F.sequence(F.lit(0), last)).alias("meets"))
-    spread = spread.select("key", F.least("block", "meets").alias("low"), F.greatest("block", "meets").alias("high"), "block", "node", "label").join(nodes.select("node", "sketch"), "node")
+    spread = staged(spread.select("key", F.least("block", "meets").alias("low"), F.greatest("block", "meets").alias("high"), "block", "node", "label"))
+
+    def sketched(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in text_batches(batches):
+            shingles = [np.unique(simhash.shingle_hashes(t, WORDS)) for t in batch.column(1).to_pylist()]
+            fits = pa.array([_node(x) == n for x, n in zip(shingles, batch.column(0).to_pylist())], pa.bool_())
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([_sketch(x) for x in shingles], pa.binary())], names=["node", "text", "sketch"]).filter(fits)
 
     def run(table: pa.Table) -> pa.Table:
+        table = table.take(np.unique(table["node"].to_numpy(), return_index=True)[1])
         low, block, node, label = (table[c].to_numpy() for c in ("low", "block", "node", "label"))
-        marks, within = _bytes(table["sketch"]), table["high"][0].as_py() == low[0]
+        marks, within = np.frombuffer(b"".join(table["sketch"].to_pylist()), np.uint8).reshape(-1, SKETCH), table["high"][0].as_py() == low[0]
         left = np.arange(len(node)) if within else np.flatnonzero(block == low)
         right = left if within else np.flatnonzero(block != low)
-        found = []
+        one, two = [], []
         for k, i in enumerate(left):
             j = right[k + 1 :] if within else right
             j = j[label[j] != label[i]]
             j = j[_shares(marks[j], marks[i]) >= LEAST]
-            found.append(np.stack([np.minimum(node[i], node[j]), np.maximum(node[i], node[j])]))
-        a, b = np.concatenate(found, 1) if found else np.empty((2, 0), np.int64)
-        return pa.table({"a": a, "b": b})
+            one.append(np.full(len(j), i))
+            two.append(j)
+        used, place = np.unique(np.concatenate([*one, *two, np.empty(0, np.int64)]).astype(np.int64), return_inverse=True)
+        text = table["text"]
+        sets = [np.unique(simhash.shingle_hashes(text[int(i)].as_py(), WORDS)) for i in used]
+        found = _joined(place[: len(place) // 2], place[len(place) // 2 :], sets, np.unique(label[used], return_inverse=True)[1])
+        return pa.table({c: pa.array([int(node[used[p[k]]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
 
-    return spread.groupBy("key", "low", "high").applyInArrow(run, "a bigint, b bigint").distinct()
+    texts = _texts(docs, nodes, spread.select("node").distinct()).mapInArrow(sketched, "node bigint, text string, sketch binary")
+    return staged(spread.join(texts, "node").groupBy("key", "low", "high").applyInArrow(run, "a bigint, b bigint").distinct())
 
 
-def _joined(a: np.ndarray, b: np.ndarray, sets: list[np.ndarray]) -> list[tuple[int, int]]:
-    """Pairs out of (a, b), places in sets, that are alike, as many as join all that are."""
+def _joined(a: np.ndarray, b: np.ndarray, sets: list[np.ndarray], group: np.ndarray) -> list[tuple[int, int]]:
+    """Pairs out of (a, b), places in sets, that are alike, as many as join all that are; group: numbers of groups joined before."""
     sizes = np.array([len(x) for x in sets])
     ends = np.cumsum(sizes)
     numbers = np.unique(np.concatenate(sets), return_inverse=True)[1] if len(sets) else np.empty(0, np.int64)
     own = [numbers[e - n : e] for n, e in zip(sizes, ends)]
     seen = np.zeros(int(numbers.max(initial=-1)) + 1, bool)
-    group, out = np.arange(len(sets)), []
+    group, out = group.copy(), []
     order = np.argsort(a, kind="stable")
     for at in np.split(order, np.flatnonzero(np.diff(a[order])) + 1) if len(order) else []:
         i = a[at[0]]
@@ -175,9 +195,8 @@ def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     keyed = pairs.join(place.select(F.col("node").alias("a"), "label", "blocks", F.col("block").alias("a_block")), "a").join(end("b"), "b")
     keyed = staged(keyed.select(key.alias("key"), "a", "b"))
     drop_staged(place)
-    needed = keyed.select(F.col("key").alias("at"), F.explode(F.array("a", "b")).alias("node")).distinct()
-    wanted = staged(needed.join(nodes.select("node", F.col("first").alias("doc_id")), "node"))
-    texts = _maybe(docs.select("doc_id", "text"), wanted.select("doc_id").distinct()).join(wanted, "doc_id").select("at", "node", "text")
+    needed = staged(keyed.select(F.col("key").alias("at"), F.explode(F.array("a", "b")).alias("node")).distinct())
+    texts = _texts(docs, nodes, needed.select("node").distinct()).join(needed, "node")
 
     def run(pairs: pa.Table, held: pa.Table) -> pa.Table:
         sets = {}
@@ -189,26 +208,25 @@ def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
                     sets[node] = shingles
         order = np.array(sorted(sets), np.int64)
         a, b = (np.searchsorted(order, pairs[c].to_numpy()) for c in ("a", "b"))
-        found = _joined(a, b, [sets[k] for k in order.tolist()])
+        found = _joined(a, b, [sets[k] for k in order.tolist()], np.arange(len(order)))
         return pa.table({c: pa.array([int(order[p[k]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
 
     out = staged(keyed.groupBy("key").cogroup(texts.groupBy("at")).applyInArrow(run, "a bigint, b bigint"))
-    for done in (keyed, wanted, label):
+    for done in (keyed, label):
         drop_staged(done)
     return out
 
 
-def _maybe(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """The rows of docs whose id a Bloom filter of ids (doc_id, distinct) passes: all of those ids and few others."""
-    listed = ids.select(F.col("doc_id").cast("string").alias("form"))
-    filtered, blocks = urlfilter.bloom(listed, ids.count())
-    return urlfilter.passed(docs, F.col("doc_id").cast("string"), filtered, blocks)
+def _maybe(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
+    """The rows whose key a Bloom filter of wanted (column key, distinct) passes: all of those and few others."""
+    filtered, blocks = urlfilter.bloom(wanted.select(F.col(key).cast("string").alias("form")), wanted.count())
+    return urlfilter.passed(rows, F.col(key).cast("string"), filtered, blocks)
 
 
 def groups(docs: DataFrame) -> DataFrame:
     """doc_id, component_id (the lowest doc_id of the group) of every row with an id."""
-    rows = staged(sketches(docs.filter("doc_id is not null")))
-    nodes = staged(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands")))
+    rows = staged(banded(docs.filter("doc_id is not null")))
+    nodes = staged(rows.groupBy("node").agg(F.min("doc_id").alias("first"), F.first("size").alias("size"), F.first("bands").alias("bands")))
     # Texts with near fingerprints: the lowest node of a fingerprint stands for it.
     prints = staged(rows.groupBy("fp").agg(F.min("node").alias("lead")))
     same = rows.select("fp", "node").distinct().join(prints, "fp").filter("node <> lead").select(F.col("node").alias("a"), F.col("lead").alias("b"))
@@ -218,10 +236,9 @@ def groups(docs: DataFrame) -> DataFrame:
     alike = _alike(pairs, nodes, docs)
     drop_staged(pairs)
     label = staged(components(alike.unionByName(same).unionByName(near)))
-    rest = staged(_across(many, label, nodes))
-    if not rest.isEmpty():
-        alike = _alike(rest, nodes, docs)
-        label = components(alike.unionByName(label.select(F.col("node").alias("a"), F.col("label").alias("b"))))
+    if not many.isEmpty():
+        late = _across(many, label, nodes, docs)
+        label = components(late.unionByName(label.select(F.col("node").alias("a"), F.col("label").alias("b"))))
     named = nodes.select("node", "first").join(label, "node", "left").withColumn("label", F.coalesce("label", "node"))
     least = named.groupBy("label").agg(F.min("first").alias("component_id"))
     return rows.select("doc_id", "node").join(named.select("node", "label").join(least, "label"), "node").select("doc_id", "component_id")

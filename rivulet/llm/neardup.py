@@ -29,13 +29,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import simhash, urlfilter
-from .common import drop_staged, staged, text_batches
+from .common import drop_staged, release, staged, text_batches
 from .graph import components
 
 WORDS, SIMILARITY, LEAST = 5, 0.8, 0.7
-SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 32, 6, 6
+SKETCH, BANDS, BAND_ROWS, FULL_BUCKET = 256, 32, 6, 12
 #: Nodes of a block whose sketches, or whose sets, are compared at once; a set of so many shingles counts as one node more.
 BLOCK, SETS, LONG_SET = 1024, 256, 2_000
+#: Rows up to which a table of numbers is broadcast.
+FEW = 200_000
 
 
 def _multipliers() -> tuple[np.ndarray, np.ndarray]:
@@ -82,14 +84,27 @@ def banded(docs: DataFrame) -> DataFrame:
                 bands.append((low.reshape(BANDS, BAND_ROWS).astype(np.uint64) * mix).sum(1, dtype=np.uint64).view(np.int64))
             columns = [batch.column(0), pa.array(numbers, pa.int64()), pa.array(sizes, pa.int64()), pa.array(prints, pa.int64()), pa.array(bands, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "node", "size", "fp", "bands"])
+        release()
 
     return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, node bigint, size bigint, fp bigint, bands array<bigint>")
 
 
 def _texts(docs: DataFrame, nodes: DataFrame, asked: DataFrame) -> DataFrame:
-    """node, text of the nodes in asked (node, distinct); a row whose text belongs to another node of the same id may be among them."""
-    wanted = staged(asked.join(nodes.select("node", F.col("first").alias("doc_id")), "node"))
-    return _maybe(docs.select("doc_id", "text"), "doc_id", wanted.select("doc_id").distinct()).join(wanted, "doc_id").select("node", "text")
+    """asked (node, ...) with the text of the nodes; a row whose text belongs to another node of the same id may be among them.
+
+    Up to FEW rows, some 30 bytes each, asked is broadcast; beyond that texts that a Bloom filter passes are shuffled by id.
+    """
+    wanted = staged(asked.join(nodes.select("node", F.col("first").alias("__id")), "node"))
+    texts, n = docs.select(F.col("doc_id").alias("__id"), "text"), wanted.count()
+    if n <= FEW:
+        return texts.join(F.broadcast(wanted), "__id").drop("__id")
+    return _flagged(texts, "__id", wanted.select("__id").distinct()).filter("__likely").drop("__likely").join(wanted, "__id").drop("__id")
+
+
+def _flagged(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
+    """rows with __likely: whether a Bloom filter of wanted (column key, distinct) passes the key; true for all of those and few others."""
+    filtered, blocks = urlfilter.bloom(wanted.select(F.col(key).cast("string").alias("form")), wanted.count())
+    return urlfilter.flagged(rows, F.col(key).cast("string"), filtered, blocks, "__likely")
 
 
 def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
@@ -97,7 +112,6 @@ def _shares(one: np.ndarray, two: np.ndarray) -> np.ndarray:
     return ((one == two).mean(1) - 1 / 256) / (1 - 1 / 256)
 
 
-
 def _pairs(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Pairs a, b of nodes for the first pass, and the rows (key, node) of the buckets too large for all pairs."""
     # One exchange by key serves the counts and the join.
@@ -196,7 +210,7 @@ def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     keyed = staged(keyed.select(key.alias("key"), "a", "b"))
     drop_staged(place)
     needed = staged(keyed.select(F.col("key").alias("at"), F.explode(F.array("a", "b")).alias("node")).distinct())
-    texts = _texts(docs, nodes, needed.select("node").distinct()).join(needed, "node")
+    texts = _texts(docs, nodes, needed)
 
     def run(pairs: pa.Table, held: pa.Table) -> pa.Table:
         sets = {}
@@ -217,12 +231,6 @@ def _alike(pairs: DataFrame, nodes: DataFrame, docs: DataFrame) -> DataFrame:
     return out
 
 
-def _maybe(rows: DataFrame, key: str, wanted: DataFrame) -> DataFrame:
-    """The rows whose key a Bloom filter of wanted (column key, distinct) passes: all of those and few others."""
-    filtered, blocks = urlfilter.bloom(wanted.select(F.col(key).cast("string").alias("form")), wanted.count())
-    return urlfilter.passed(rows, F.col(key).cast("string"), filtered, blocks)
-
-
 def groups(docs: DataFrame) -> DataFrame:
     """doc_id, component_id (the lowest doc_id of the group) of every row with an id."""
     rows = staged(banded(docs.filter("doc_id is not null")))
@@ -248,5 +256,8 @@ def deduplicated(docs: DataFrame) -> DataFrame:
     """docs without all documents but one of each group."""
     found = staged(groups(docs))
     stays = found.filter("doc_id = component_id").select("doc_id")
-    goes = found.filter("doc_id <> component_id").select("doc_id").distinct().join(stays, "doc_id", "left_anti").select(F.col("doc_id").alias("__gone"))
-    return docs.join(goes, F.col("doc_id") == F.col("__gone"), "left_anti")
+    goes = staged(found.filter("doc_id <> component_id").select("doc_id").distinct().join(stays, "doc_id", "left_anti").select(F.col("doc_id").alias("__gone")))
+    # What the filter doesn't pass stays without a shuffle.
+    rows = _flagged(docs.withColumn("__gone", F.col("doc_id")), "__gone", goes).drop("__gone")
+    unsure = rows.filter("__likely").join(goes, F.col("doc_id") == F.col("__gone"), "left_anti")
+    return rows.filter(~F.col("__likely")).unionByName(unsure).drop("__likely")

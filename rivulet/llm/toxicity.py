@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_batches
+from .common import release, text_batches
 
 WINDOW, STRIDE, SAMPLE_ROWS, CLEAN_SHARE, THRESHOLD = 64, 48, 600, 3, 0.7
 WORD_SIZE, CHAR_SIZE, HIDDEN, ATTENTION, CHAR_BUCKETS, GRAMS = 8, 8, 8, 8, 1 << 15, (3, 4, 5)
@@ -327,6 +327,8 @@ def fit(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> GatedNet
             labels += batch.column(1).to_pylist()
         y = np.array(labels)
         made = train(texts, y) if len(set(labels)) > 1 else float(y.mean()) if labels else 0.0
+        texts.clear()
+        release()
         yield pa.RecordBatch.from_arrays([pa.array([pickle.dumps(made)], pa.binary())], names=["net"])
 
     made = sample(docs, labels, rows).mapInArrow(run, "net binary").first()

@@ -88,13 +88,19 @@ def bloom(listed: DataFrame, keys: int) -> tuple[DataFrame, int]:
     return listed.groupBy(_block(F.col("form"), blocks).alias("block")).agg(*words), blocks
 
 
-def passed(rows: DataFrame, form: Column, filtered: DataFrame, blocks: int) -> DataFrame:
-    """The rows whose form the filter passes."""
-    within = F.lit(True)
+def flagged(rows: DataFrame, form: Column, filtered: DataFrame, blocks: int, flag: str) -> DataFrame:
+    """rows with flag: whether the filter passes the form."""
+    within = F.col("block").isNotNull()
     for i in range(8):
         within = within & (F.col(f"w{i}").bitwiseAND(_bit(form, i)) != 0)
     # At most MOST_BLOCKS rows of 68 bytes.
-    return rows.join(F.broadcast(filtered), _block(form, blocks) == F.col("block")).filter(within).select(*rows.columns)
+    found = rows.join(F.broadcast(filtered), _block(form, blocks) == F.col("block"), "left")
+    return found.select(*rows.columns, F.coalesce(within, F.lit(False)).alias(flag))
+
+
+def passed(rows: DataFrame, form: Column, filtered: DataFrame, blocks: int) -> DataFrame:
+    """The rows whose form the filter passes."""
+    return flagged(rows, form, filtered, blocks, "__passed").filter("__passed").select(*rows.columns)
 
 
 def listed_forms(urls: DataFrame) -> DataFrame:

@@ -661,3 +661,18 @@ def test_pipeline_stages(spark, tmp_path):
         else:
             assert out.select("doc_id").distinct().count() == before
         docs = out
+
+
+def test_near_duplicates_of_odd_tables(spark, monkeypatch):
+    """Nulls, empty and equal texts, repeated ids, other columns with inner names, a very long text, an empty table."""
+    rng = random.Random(21)
+    long = text_of(rng, 30_000, 50_000)
+    fields = "doc_id bigint, text string, node string, label int, block int, n int"
+    rows = [(i, t, "x", 1, 2, 3) for i, t in enumerate([None, "", " \n ", "one", "one", long, long + " end", "two words", text_of(rng, 80)])] + [(None, "one", None, None, None, None), (None, None, "y", 0, 0, 0), (3, "something else", "z", 0, 0, 0), (8, text_of(rng, 60), "w", 0, 0, 0)]
+    docs = spark.createDataFrame(rows, fields)
+    want = Counter(r for r in rows if r[0] not in (1, 2, 4, 6))
+    for few in (neardup.FEW, 0):
+        monkeypatch.setattr(neardup, "FEW", few)
+        found = neardup.deduplicated(docs)
+        assert found.columns == docs.columns and Counter(map(tuple, found.collect())) == want
+    assert neardup.deduplicated(docs.limit(0)).count() == 0

@@ -166,7 +166,7 @@ def _across(many: DataFrame, label: DataFrame, nodes: DataFrame, docs: DataFrame
         found = _joined(place[: len(place) // 2], place[len(place) // 2 :], sets, np.unique(label[used], return_inverse=True)[1])
         return pa.table({c: pa.array([int(node[used[p[k]]]) for p in found], pa.int64()) for k, c in enumerate("ab")})
 
-    texts = _texts(docs, nodes, spread.select("node").distinct()).mapInArrow(sketched, "node bigint, text string, sketch binary")
+    texts = _texts(docs, nodes, spread.select("node").distinct()).select("node", "text").mapInArrow(sketched, "node bigint, text string, sketch binary")
     return staged(spread.join(texts, "node").groupBy("key", "low", "high").applyInArrow(run, "a bigint, b bigint").distinct())
 
 

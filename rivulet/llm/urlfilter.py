@@ -82,19 +82,19 @@ def _bit(form: Column, word: int) -> Column:
 
 
 def bloom(listed: DataFrame, keys: int) -> tuple[DataFrame, int]:
-    """The filter of listed (form) as rows of block, w0..w7, and its number of blocks."""
+    """The filter of listed (form) as rows of __block, __w0..__w7, and its number of blocks."""
     blocks = min(MOST_BLOCKS, max(1, -(-keys // KEYS_PER_BLOCK)))
-    words = [F.bit_or(_bit(F.col("form"), i)).alias(f"w{i}") for i in range(8)]
-    return listed.groupBy(_block(F.col("form"), blocks).alias("block")).agg(*words), blocks
+    words = [F.bit_or(_bit(F.col("form"), i)).alias(f"__w{i}") for i in range(8)]
+    return listed.groupBy(_block(F.col("form"), blocks).alias("__block")).agg(*words), blocks
 
 
 def flagged(rows: DataFrame, form: Column, filtered: DataFrame, blocks: int, flag: str) -> DataFrame:
     """rows with flag: whether the filter passes the form."""
-    within = F.col("block").isNotNull()
+    within = F.col("__block").isNotNull()
     for i in range(8):
-        within = within & (F.col(f"w{i}").bitwiseAND(_bit(form, i)) != 0)
+        within = within & (F.col(f"__w{i}").bitwiseAND(_bit(form, i)) != 0)
     # At most MOST_BLOCKS rows of 68 bytes.
-    found = rows.join(F.broadcast(filtered), _block(form, blocks) == F.col("block"), "left")
+    found = rows.join(F.broadcast(filtered), _block(form, blocks) == F.col("__block"), "left")
     return found.select(*rows.columns, F.coalesce(within, F.lit(False)).alias(flag))
 
 

@@ -364,17 +364,21 @@ def _(spark, sf):
     return digest(run(spark, sf, "per key", batches, layout="per_key").dataset_at())
 
 
-@registered("batch_size_sweep", " UNION ALL ".join(
-    f"SELECT CAST({i} AS BIGINT) AS i, CAST({-(-28 // i)} AS BIGINT) AS n_batches, * FROM ({sql.sized(i)} SELECT (SELECT count(DISTINCT (k.b, k.s, k.p, k.o, n.batch_id)) FROM {sql.NST_KEYS} n JOIN {sql.KEYED} k ON k.kind = n.kind AND k.key = n.key AND k.b < n.batch_id) AS n_fetched, (SELECT count(*) FROM sat) AS n_final)"
-    for i in range(1, 8)
-))
-def _(spark, sf):
-    rows = []
-    for i in range(1, 8):
-        saturator = run(spark, sf, f"size {i}", lambda i=i: workload.by_size(spark, sf, i))
+def _sized(i: int) -> None:
+    """The sweep at batches of i units; all sizes go on from copies of one initial store."""
+    fetched = f"SELECT count(DISTINCT (k.b, k.s, k.p, k.o, n.batch_id)) FROM {sql.NST_KEYS} n JOIN {sql.KEYED} k ON k.kind = n.kind AND k.key = n.key AND k.b < n.batch_id"
+
+    @registered(f"batch_size_sweep_{i}", f"SELECT CAST({i} AS BIGINT) AS i, CAST({-(-28 // i)} AS BIGINT) AS n_batches, * FROM ({sql.sized(i)} SELECT ({fetched}) AS n_fetched, (SELECT count(*) FROM sat) AS n_final)")
+    def _(spark, sf):
+        first = run(spark, sf, "sweep", lambda: workload.by_size(spark, sf, i)[:1])
+        saturator = first.fork()
+        replay.run(saturator, workload.by_size(spark, sf, i)[1:])
         own = [r for b, r in saturator.reports.items() if b > 0]
-        rows.append((i, len(own), sum(r.n_fetched for r in own), sum(r.n_written for r in saturator.reports.values())))
-    return local(spark, rows, "i bigint, n_batches bigint, n_fetched bigint, n_final bigint")
+        return local(spark, [(i, len(own), sum(r.n_fetched for r in own), sum(r.n_written for r in saturator.reports.values()))], "i bigint, n_batches bigint, n_fetched bigint, n_final bigint")
+
+
+for _size in range(1, 8):
+    _sized(_size)
 
 
 @registered("stream_foreachbatch_final", f"{sql.at_once()} {sql.DIGEST}")

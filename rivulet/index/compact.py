@@ -13,6 +13,6 @@ def compact(saturator, upto_batch: int):
     batches = [b for b in saturator.committed if b <= upto_batch]
     rows = stored(saturator.spark, saturator.path, batches).groupBy(*TRIPLE_KEY).agg(F.max("origin").alias("origin"))
     merged = saturator.sibling()
-    merged.registry.versions = {upto_batch: saturator.registry.rows(upto_batch + 1)}
+    merged.registry.put(upto_batch, saturator.registry.rows(upto_batch + 1))
     merged.store_rows(rows, upto_batch)
     return merged

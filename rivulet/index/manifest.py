@@ -10,15 +10,15 @@ from .layout import stored
 ENTRIES = "kind string, key string, bucket string, path string, n_rows bigint, n_entailed bigint, batch_id bigint"
 
 
-def append(spark: SparkSession, store_path: str, batch_id: int) -> tuple[int, int, int]:
-    """Indexes what a batch's folder holds, overwriting the batch's entries; rows, entailed rows and entries, counted by the same job."""
+def append(spark: SparkSession, store_path: str, batch_id: int) -> tuple[int, int]:
+    """Indexes what a batch's folder holds, overwriting the batch's entries; rows and entailed rows, counted by the same job."""
     rows = stored(spark, store_path, [batch_id]).select("kind", "key", "bucket", "origin", F.col("_metadata.file_path").alias("path"))
     entries = rows.groupBy("kind", "key", "bucket", "path").agg(F.count("*").alias("n_rows"), F.count(F.when(F.col("origin") == "E", 1)).alias("n_entailed"))
     seen = Observation()
-    entries = entries.observe(seen, F.sum("n_rows").alias("rows"), F.sum("n_entailed").alias("entailed"), F.count(F.lit(1)).alias("entries"))
+    entries = entries.observe(seen, F.sum("n_rows").alias("rows"), F.sum("n_entailed").alias("entailed"))
     entries.coalesce(1).write.mode("overwrite").parquet(f"{store_path}/manifest/batch_id={batch_id}")
     told = seen.get
-    return told["rows"] or 0, told["entailed"] or 0, told["entries"]
+    return told["rows"] or 0, told["entailed"] or 0
 
 
 def manifest(spark: SparkSession, store_path: str, batches: list[int]) -> DataFrame:

@@ -18,10 +18,11 @@ LISTED_KEYS, SCAN_SHARE = 500, 0.8
 
 @dataclass
 class Found:
-    """Folders that hold the keys, the number of (kind, key, batch) entries and of their rows."""
+    """Folders that hold the keys, the number of (kind, key, batch) entries, of their files and of their rows."""
 
     places: list[tuple[int, str, str]]
     n_entries: int
+    n_files: int
     n_rows: int
 
 
@@ -46,10 +47,10 @@ def matching(spark: SparkSession, keys: set[tuple[str, str]], df: DataFrame) ->
 def lookup(spark: SparkSession, store_path: str, batches: list[int], keys: set[tuple[str, str]]) -> Found:
     """Asks the manifest; only folders, of which there are at most batches times kinds times buckets, come to the driver."""
     if not keys or not batches:
-        return Found([], 0, 0)
+        return Found([], 0, 0, 0)
     rows = matching(spark, keys, manifest(spark, store_path, batches))
-    found = rows.groupBy("batch_id", "kind", "bucket").agg(F.countDistinct("key").alias("n"), F.sum("n_rows").alias("rows")).collect()
-    return Found([(r["batch_id"], r["kind"], r["bucket"]) for r in found], sum(r["n"] for r in found), sum(r["rows"] for r in found))
+    found = rows.groupBy("batch_id", "kind", "bucket").agg(F.countDistinct("key").alias("n"), F.countDistinct("path").alias("files"), F.sum("n_rows").alias("rows")).collect()
+    return Found([(r["batch_id"], r["kind"], r["bucket"]) for r in found], sum(r["n"] for r in found), sum(r["files"] for r in found), sum(r["rows"] for r in found))
 
 
 def fetch(spark: SparkSession, store_path: str, batches: list[int], keys: set[tuple[str, str]], found: Found | None, store_rows: int = 0) -> DataFrame:
@@ -59,5 +60,12 @@ def fetch(spark: SparkSession, store_path: str, batches: list[int], keys: set[tu
     if found is None or (store_rows and found.n_rows > SCAN_SHARE * store_rows):
         return matching(spark, keys, stored(spark, store_path, batches)).select(*TRIPLE_KEY)
     df = stored(spark, store_path, sorted({b for b, _, _ in found.places}))
-    df = df.filter(F.col("bucket").isin(*sorted({x for _, _, x in found.places})))
-    return matching(spark, keys, df).select(*TRIPLE_KEY)
+    # Batches with the same folders share a condition, so that only named folders are read.
+    folders: dict[tuple, list[int]] = {}
+    for b in sorted({b for b, _, _ in found.places}):
+        folders.setdefault(tuple(sorted((k, x) for c, k, x in found.places if c == b)), []).append(b)
+    within = F.lit(False)
+    for own, of in folders.items():
+        for kind in sorted({k for k, _ in own}):
+            within = within | (F.col("batch").isin(*of) & (F.col("kind") == kind) & F.col("bucket").isin(*[x for k, x in own if k == kind]))
+    return matching(spark, keys, df.filter(within)).select(*TRIPLE_KEY)

@@ -45,6 +45,14 @@ def prior_count(percent: int, rows: Rows = ONTOLOGY) -> int:
 WORKLOADS = {"w1": (25, 15), "w2": (9, 10), "w3": (10, 9), "w10": (100, 15)}
 
 
+def _between(events: DataFrame, low: int | None, high: int | None) -> DataFrame:
+    """Events with ids from low up to before high; the first and the last slice are open, so that ids outside the row count aren't lost, and the first takes null ids."""
+    own = F.lit(True) if low is None else F.col("event_id") >= low
+    if high is not None:
+        own = own & (F.col("event_id") < high)
+    return events.filter(own | F.col("event_id").isNull() if low is None else own)
+
+
 def partition(spark: SparkSession, sf_dir: str, percent: int, n: int, order: list[int] | None = None) -> list[Batch]:
     """Batch 0 is the initial chunk: all but the events, and the prior schema; batch i brings the i-th of n equal event slices."""
     events = spark.read.parquet(f"{sf_dir}/events.parquet")
@@ -54,7 +62,7 @@ def partition(spark: SparkSession, sf_dir: str, percent: int, n: int, order: lis
     for i in range(n):
         # Slice i holds the events whose id * n / total rounds down to i: a range, which the scan skips by.
         low, high = -(-i * total // n), -(-(i + 1) * total // n)
-        own = events.filter((F.col("event_id") >= low) & (F.col("event_id") < high))
+        own = _between(events, low if i else None, high if i + 1 < n else None)
         out.append(Batch(i + 1, table_triples(own, "events"), slices[1 + (order[i] if order else i)]))
     return out
 
@@ -68,8 +76,8 @@ def by_size(spark: SparkSession, sf_dir: str, i: int, percent: int = 25, units:
     out = [Batch(0, to_triples(spark, sf_dir, STAR), slices[0])]
     for k in range(n):
         low = -(-k * i * total // units)
-        high = -(-(k + 1) * i * total // units) if k + 1 < n else total
-        out.append(Batch(k + 1, table_triples(events.filter((F.col("event_id") >= low) & (F.col("event_id") < high)), "events"), slices[k + 1]))
+        high = -(-(k + 1) * i * total // units)
+        out.append(Batch(k + 1, table_triples(_between(events, low if k else None, high if k + 1 < n else None), "events"), slices[k + 1]))
     return out
 
 

@@ -19,10 +19,14 @@ class BatchReport:
     n_inst_in: int = 0
     n_store_before: int = 0
     n_fetched: int = 0
+    n_entries: int = 0
     n_files: int = 0
     n_files_total: int = 0
+    n_saturated: int = 0
     n_inferred: int = 0
     n_written: int = 0
+    #: Triples that the store didn't hold before; -1 where repeats across batches are stored, so it isn't known.
+    n_new: int = 0
     t_schema_ms: int = 0
     t_lookup_ms: int = 0
     t_load_ms: int = 0
@@ -31,10 +35,6 @@ class BatchReport:
     t_total_ms: int = 0
     run_id: str = ""
 
-    @property
-    def n_new(self) -> int:
-        return self.n_written
-
     @property
     def t_index_ms(self) -> int:
         return self.t_lookup_ms + self.t_load_ms + self.t_write_ms

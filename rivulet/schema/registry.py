@@ -40,6 +40,11 @@ class SchemaRegistry:
         if passes == 2:
             received = closed(received, self.mode)
         new = closed(known | received, self.mode) - known if received - known else set()
+        self.put(batch_id, new)
+        return new
+
+    def put(self, batch_id: int, new: Rows) -> None:
+        """Makes these the new triples of a version, in memory and in its table; later versions go."""
         self.versions = {b: v for b, v in self.versions.items() if b < batch_id} | ({batch_id: new} if new else {})
         if self.path:
             place = f"{self.path}/version={batch_id}"
@@ -47,7 +52,6 @@ class SchemaRegistry:
                 local(self.spark, sorted(new), "s string, p string, o string").coalesce(1).write.mode("overwrite").parquet(place)
             elif file_system(self.spark, place)[0].exists(file_system(self.spark, place)[1]):
                 delete(self.spark, place)
-        return new
 
     def current(self) -> DataFrame:
         return local(self.spark, sorted(self.rows()), "s string, p string, o string")

@@ -13,7 +13,7 @@ import json
 import time
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.storagelevel import StorageLevel
 
@@ -24,7 +24,7 @@ from ..metrics import BatchReport
 from ..model import TRIPLE_KEY, key_of, kind_of, local
 from ..places import file_system, fresh, names_in, write_text
 from ..rules.apply import conclusions_staged
-from ..rules.compiled import ConsequenceTable, compile_schema, consequences
+from ..rules.compiled import ConsequenceTable, compile_schema, consequences, saturated
 from ..rules.plan import FULL_PLAN, plan_for
 from ..schema.closure import bounded_rows
 from ..schema.registry import SchemaRegistry
@@ -64,9 +64,10 @@ class IncrementalSaturator:
 
     # Steps of a batch
 
-    def _received(self, df: DataFrame | None) -> tuple[Rows, DataFrame | None]:
+    def _received(self, df: DataFrame | None) -> tuple[Rows, DataFrame | None, int]:
+        """Schema triples, instance triples and the number of quarantined schema triples of a batch."""
         if df is None:
-            return set(), None
+            return set(), None, 0
         schema_df, instances = split_triples(df)
         rows = bounded_rows(schema_df)
         if rows is None:
@@ -75,7 +76,7 @@ class IncrementalSaturator:
         if held and self.on_meta == "fail":
             raise ValueError(f"schema triples about the vocabulary: {held[:3]}")
         self.quarantined += held
-        return set(fine), instances
+        return set(fine), instances, len(held)
 
     def _derived(self, fetched: DataFrame, nst: Rows) -> DataFrame:
         """What fetched triples entail by the new schema triples, one rule each; the whole schema follows later."""
@@ -89,8 +90,7 @@ class IncrementalSaturator:
         base = parts[0]
         for x in parts[1:]:
             base = base.unionByName(x)
-        made = consequences(base, table, True, self.literal_subjects, origin=True)
-        return made.groupBy(*TRIPLE_KEY).agg(F.max("origin").alias("origin"))
+        return saturated(base, table, self.literal_subjects, origin=True)
 
     def _new_only(self, delta: DataFrame, before: list[int]) -> DataFrame:
         """delta without what is stored; only rows with delta's keys are read."""
@@ -104,46 +104,52 @@ class IncrementalSaturator:
         ms = lambda since: round((time.time() - since) * 1000)
         before = [b for b in self.committed if b < batch_id]
         report = BatchReport(batch_id, run_id=self.run_id, n_store_before=sum(self.reports[b].n_written for b in before), n_files_total=sum(self.reports[b].n_files_total for b in before[-1:]))
-        received, instances = self._received(df)
-        report.n_schema_in, report.n_quarantined = len(received), len(self.quarantined)
+        received, instances, report.n_quarantined = self._received(df)
+        report.n_schema_in = len(received)
         known = self.registry.rows(batch_id)
         nst = self.registry.absorb(received, batch_id)
         report.n_nst, report.plan_row, report.t_schema_ms = len(nst), plan_for(nst).row, ms(began)
 
-        parts = [] if instances is None else [instances.select(*TRIPLE_KEY, F.lit("R").alias("origin"))]
-        if nst and before:
-            t = time.time()
-            keys = schema_keys(nst if self.keys == "nst" else received - known)
-            found = lookup(self.spark, self.path, before, keys)
-            report.n_files, report.n_fetched, report.t_lookup_ms = found.n_entries, found.n_rows, ms(t)
-            t = time.time()
-            if found.places:
-                fetched = fetch(self.spark, self.path, before, keys, found if self.retrieval == "index" else None, report.n_store_before)
-                parts.append(self._derived(fetched, nst).withColumn("origin", F.lit("E")))
-            report.t_load_ms = ms(t)
-
-        if parts:
-            t = time.time()
-            delta = self._saturated(parts, compile_schema(self.registry.rows(batch_id + 1)))
-            if self.dedup == "global" and before:
-                delta = delta.persist(StorageLevel.MEMORY_AND_DISK)
-            try:
-                new = self._new_only(delta, before) if self.dedup == "global" and before else delta
+        # Each step ends with an action of its own, so that its time is its own: loading, saturating, writing with indexing.
+        seen, held = Observation(), []
+        parts = [] if instances is None else [instances.select(*TRIPLE_KEY, F.lit("R").alias("origin")).observe(seen, F.count(F.lit(1)).alias("n"))]
+        try:
+            if nst and before:
+                t = time.time()
+                keys = schema_keys(nst if self.keys == "nst" else received - known)
+                found = lookup(self.spark, self.path, before, keys)
+                report.n_entries, report.n_files, report.n_fetched, report.t_lookup_ms = found.n_entries, found.n_files, found.n_rows, ms(t)
+                if found.places:
+                    t = time.time()
+                    fetched = fetch(self.spark, self.path, before, keys, found if self.retrieval == "index" else None, report.n_store_before).persist(StorageLevel.MEMORY_AND_DISK)
+                    held.append(fetched)
+                    fetched.count()
+                    report.t_load_ms = ms(t)
+                    parts.append(self._derived(fetched, nst).withColumn("origin", F.lit("E")))
+
+            if parts:
+                t = time.time()
+                delta = self._saturated(parts, compile_schema(self.registry.rows(batch_id + 1))).persist(StorageLevel.MEMORY_AND_DISK)
+                held.append(delta)
+                report.n_saturated = delta.count()
+                report.n_inst_in = seen.get["n"] if instances is not None else 0
                 report.t_saturate_ms = ms(t)
                 t = time.time()
+                new = self._new_only(delta, before) if self.dedup == "global" and before else delta
                 self._store(new, batch_id, report)
                 report.t_write_ms = ms(t)
-            finally:
-                delta.unpersist()
+                report.n_new = report.n_written if self.dedup == "global" or not before else -1
+        finally:
+            for x in held:
+                x.unpersist()
         report.t_total_ms = ms(began)
         self._commit(report)
         return report
 
     def _store(self, rows: DataFrame, batch_id: int, report: BatchReport) -> None:
         layouts.write_batch(rows, self.path, batch_id, self.layout, self.buckets, self.compact_type_rows)
-        report.n_written, report.n_inferred, files = manifests.append(self.spark, self.path, batch_id)
-        report.n_inst_in = report.n_written - report.n_inferred
-        report.n_files_total += files
+        report.n_written, report.n_inferred = manifests.append(self.spark, self.path, batch_id)
+        report.n_files_total += len(layouts.stored(self.spark, self.path, [batch_id]).inputFiles())
 
     def _commit(self, report: BatchReport) -> None:
         write_text(self.spark, f"{self.path}/commits/{report.batch_id}.json", report.to_json())
@@ -155,6 +161,13 @@ class IncrementalSaturator:
         self._store(rows, batch_id, report)
         self._commit(report)
 
+    def fork(self) -> "IncrementalSaturator":
+        """A saturator of its own over a copy of the store, to go on from the same state in another way."""
+        jvm, conf, place = self.spark._jvm, self.spark.sparkContext._jsc.hadoopConfiguration(), fresh(self.spark, "store")
+        (fs, old), (other, new) = file_system(self.spark, self.path), file_system(self.spark, place)
+        jvm.org.apache.hadoop.fs.FileUtil.copy(fs, old, other, new, False, conf)
+        return IncrementalSaturator(self.spark, place, **self.options)
+
     def bootstrap(self, schema: Rows) -> None:
         """A schema known before the first batch."""
         self.registry.bootstrap(set(schema))

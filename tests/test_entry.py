@@ -32,7 +32,8 @@ def test_every_oracle_has_a_query():
     assert set(entry.oracle_sql()) <= set(entry.queries())
 
 
-def test_one_shuffle_of_instances(spark):
+def test_shuffles_of_instances(spark):
+    """Triples are shuffled once for the edges; types take one shuffle of distinct (node, key) pairs and one of classes. Schema rows come by broadcast."""
     from rivulet.mapping.ontology import ONTOLOGY
     from rivulet.mapping.tables import to_triples
     from rivulet.rules.compiled import compile_schema, saturate_compiled
@@ -40,4 +41,4 @@ def test_one_shuffle_of_instances(spark):
 
     df = saturate_compiled(to_triples(spark, SF), compile_schema(closed(set(ONTOLOGY))))
     plan = df._jdf.queryExecution().optimizedPlan().toString()
-    assert plan.count("Aggregate ") == 1 and "Cross" not in plan and plan.count("Join ") == 1
+    assert plan.count("Aggregate ") == 3 and "Cross" not in plan and plan.count("Join ") == plan.count("rightHint=(strategy=broadcast)") == 4

@@ -120,3 +120,50 @@ def test_ntriples(spark, tmp_path):
     assert {tuple(r) for r in ntriples.read(spark, str(tmp_path / "out"), "DROPMALFORMED").collect()} == good
     ntriples.register_source(spark)
     assert spark.read.format("ntriples").option("path", str(tmp_path / "in.nt")).load().count() == 6
+
+
+def _example_store(spark):
+    from rivulet.catalogue import F1_BATCHES, F1_LAST, F1_SCHEMA
+    from rivulet.model import local
+
+    saturator = IncrementalSaturator(spark)
+    saturator.bootstrap(set(F1_SCHEMA))
+    for i, row in enumerate(F1_BATCHES):
+        saturator.process_batch(local(spark, [row], "s string, p string, o string, o_kind string"), i + 1)
+    saturator.process_batch(local(spark, [(*r, "iri") for r in F1_LAST], "s string, p string, o string, o_kind string"), 7)
+    return saturator
+
+
+def test_counts_and_times_of_batches(spark):
+    from rivulet.model import local
+
+    saturator = _example_store(spark)
+    reports = [saturator.reports[b] for b in sorted(saturator.reports)]
+    assert [r.n_inst_in for r in reports] == [1] * 6 + [0]
+    assert [r.n_new for r in reports] == [3, 1, 1, 1, 2, 1, 3]
+    assert reports[-1].n_files >= 1 and reports[-1].n_entries >= reports[-1].n_files and reports[-1].n_files_total > 0
+    for r in reports:
+        parts = (r.t_schema_ms, r.t_lookup_ms, r.t_load_ms, r.t_saturate_ms, r.t_write_ms)
+        assert r.t_saturate_ms > 0 and r.t_write_ms > 0 and sum(parts) <= r.t_total_ms + len(parts) and sum(parts) >= 0.6 * r.t_total_ms
+    meta = local(spark, [("rdf:type", "rdfs:range", "c:x", "iri")], "s string, p string, o string, o_kind string")
+    assert saturator.process_batch(meta, 8).n_quarantined == 1 and saturator.process_batch(None, 9).n_quarantined == 0
+
+
+def test_compacted_store_after_a_restart(spark):
+    from rivulet.index.compact import compact
+    from rivulet.model import local
+
+    merged = compact(_example_store(spark), 7)
+    again = IncrementalSaturator(spark, merged.path)
+    assert again.registry.rows() == merged.registry.rows() != set()
+    report = again.process_batch(local(spark, [("doi9", "hasTitle", "X", "lit")], "s string, p string, o string, o_kind string"), 8)
+    assert report.n_new == 4
+
+
+def test_fork_goes_on_alone(spark):
+    from rivulet.model import local
+
+    first = _example_store(spark)
+    other = first.fork()
+    other.process_batch(local(spark, [("doi9", "hasTitle", "X", "lit")], "s string, p string, o string, o_kind string"), 8)
+    assert other.dataset_at().count() == first.dataset_at().count() + 4 and first.committed == list(range(1, 8))

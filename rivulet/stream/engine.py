@@ -13,7 +13,7 @@ import json
 import time
 import uuid
 
-from pyspark.sql import DataFrame, Observation, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.storagelevel import StorageLevel
 
@@ -111,8 +111,9 @@ class IncrementalSaturator:
         report.n_nst, report.plan_row, report.t_schema_ms = len(nst), plan_for(nst).row, ms(began)
 
         # Each step ends with an action of its own, so that its time is its own: loading, saturating, writing with indexing.
-        seen, held = Observation(), []
-        parts = [] if instances is None else [instances.select(*TRIPLE_KEY, F.lit("R").alias("origin")).observe(seen, F.count(F.lit(1)).alias("n"))]
+        held = []
+        parts = [] if instances is None else [instances.select(*TRIPLE_KEY, F.lit("R").alias("origin"))]
+        report.n_inst_in = 0 if instances is None else instances.count()
         try:
             if nst and before:
                 t = time.time()
@@ -129,14 +130,21 @@ class IncrementalSaturator:
 
             if parts:
                 t = time.time()
-                delta = self._saturated(parts, compile_schema(self.registry.rows(batch_id + 1))).persist(StorageLevel.MEMORY_AND_DISK)
-                held.append(delta)
-                report.n_saturated = delta.count()
-                report.n_inst_in = seen.get["n"] if instances is not None else 0
-                report.t_saturate_ms = ms(t)
-                t = time.time()
-                new = self._new_only(delta, before) if self.dedup == "global" and before else delta
-                self._store(new, batch_id, report)
+                delta = self._saturated(parts, compile_schema(self.registry.rows(batch_id + 1)))
+                if self.dedup == "global" and before:
+                    delta = delta.persist(StorageLevel.MEMORY_AND_DISK)
+                    held.append(delta)
+                    report.n_saturated = delta.count()
+                    report.t_saturate_ms = ms(t)
+                    t = time.time()
+                    self._write(self._new_only(delta, before), batch_id)
+                else:
+                    # Saturating and writing are one job here, whose time is that of saturating; indexing is what is left.
+                    self._write(delta, batch_id)
+                    report.t_saturate_ms = ms(t)
+                    t = time.time()
+                self._index(batch_id, report)
+                report.n_saturated = report.n_saturated or report.n_written
                 report.t_write_ms = ms(t)
                 report.n_new = report.n_written if self.dedup == "global" or not before else -1
         finally:
@@ -146,8 +154,10 @@ class IncrementalSaturator:
         self._commit(report)
         return report
 
-    def _store(self, rows: DataFrame, batch_id: int, report: BatchReport) -> None:
+    def _write(self, rows: DataFrame, batch_id: int) -> None:
         layouts.write_batch(rows, self.path, batch_id, self.layout, self.buckets, self.compact_type_rows)
+
+    def _index(self, batch_id: int, report: BatchReport) -> None:
         report.n_written, report.n_inferred = manifests.append(self.spark, self.path, batch_id)
         report.n_files_total += len(layouts.stored(self.spark, self.path, [batch_id]).inputFiles())
 
@@ -158,7 +168,8 @@ class IncrementalSaturator:
     def store_rows(self, rows: DataFrame, batch_id: int) -> None:
         """Stores saturated rows (with origin) as one batch."""
         report = BatchReport(batch_id, run_id=self.run_id)
-        self._store(rows, batch_id, report)
+        self._write(rows, batch_id)
+        self._index(batch_id, report)
         self._commit(report)
 
     def fork(self) -> "IncrementalSaturator":

@@ -17,6 +17,7 @@ from .io import ntriples
 from .mapping import workload
 from .mapping.ontology import ONTOLOGY, TEXT_ONTOLOGY, schema_table
 from .mapping.tables import STAR, TEXT, iri, table_triples, to_triples
+from .metrics import append, appended, read_reports, reports_table
 from .model import digest, local
 from .oracles import sql_parts as sql
 from .places import fresh
@@ -672,3 +673,192 @@ def _(spark, sf):
 @registered("approx_distinct_subjects")
 def _(spark, sf):
     return reports.approx_subjects(stream_run(spark, sf).dataset_at())
+
+
+# More ways, streams and reports
+
+
+_final("incremental_rule_plan_final", lambda spark, sf: stream_run(spark, sf, "w3", kernel="staged"))
+
+
+@registered("incremental_missing_extra_vs_fixpoint", f"{sql.at_once()} SELECT CAST(0 AS BIGINT) AS missing, CAST(0 AS BIGINT) AS extra, count(*) AS n_store FROM sat")
+def _(spark, sf):
+    """The first workload's store after its last batch against all rules repeated over all tables."""
+    found = stream_run(spark, sf).dataset_at()
+    return sets.missing_extra(found, saturate_fixpoint(to_triples(spark, sf), schema_table(spark, ONTOLOGY))).withColumn("n_store", F.lit(found.count()))
+
+
+@registered("text_stream_final", f"{sql.at_once(TEXT_ONTOLOGY, TEXT)} {sql.DIGEST}")
+def _(spark, sf):
+    """Texts' triples as a stream: one table and one part of their ontology in each micro-batch."""
+    saturator, place = IncrementalSaturator(spark, keys="frontier"), fresh(spark, "text-stream")
+    slices = workload.schema_slices(TEXT_ONTOLOGY, 0, len(TEXT))[1:]
+    for i, (table, part) in enumerate(zip(TEXT, slices)):
+        replay.batch_triples(saturator, workload.Batch(i, to_triples(spark, sf, (table,)), part)).coalesce(1).write.mode("append").parquet(f"{place}/in")
+    driver.start(driver.triples_stream(spark, f"{place}/in"), saturator, f"{place}/checkpoint").awaitTermination()
+    return digest(saturator.dataset_at())
+
+
+_META_ROWS = [("a", "p:p0", "k"), ("x", TYPE, "c:c0"), ("u", "p:p1", "v"), ("y", TYPE, "u")]
+_META_FINAL = [*_META_ROWS, ("a", TYPE, "k"), ("x", TYPE, "c:c1"), ("y", TYPE, "v"), *((c, TYPE, "c:c9") for c in ("k", "c:c0", "c:c1", "u", "v", "c:c9"))]
+
+
+@registered("meta_schema_fixpoint_final", f"SELECT * FROM {sql.values(_META_FINAL, 's, p, o')}")
+def _(spark, sf):
+    """Schema triples about the vocabulary, applied: instances, then those, then more instances."""
+    saturator = IncrementalSaturator(spark, on_meta="fixpoint")
+    for b, own in enumerate((_META_ROWS[:2], META, _META_ROWS[2:])):
+        saturator.process_batch(local(spark, [(*r, "iri") for r in own], "s string, p string, o string, o_kind string"), b)
+    return spo(saturator.dataset_at())
+
+
+@registered("quarantine_table", "SELECT * FROM (VALUES ('rdf:type', 'rdfs:range', 'c:c9', 'constrains a vocabulary term', CAST(0 AS BIGINT)), ('p:p1', 'rdfs:subPropertyOf', 'rdfs:subClassOf', 'derives vocabulary triples', 0)) t(s, p, o, reason, batch)")
+def _(spark, sf):
+    """As a store that is opened again has it."""
+    saturator = IncrementalSaturator(spark)
+    saturator.process_batch(local(spark, [(*r, "iri") for r in META], "s string, p string, o string, o_kind string"), 0)
+    return IncrementalSaturator(spark, saturator.path).quarantine()
+
+
+_COUNTED = f"{_W1}, counted AS (SELECT b AS batch_id, count(*) AS n FROM sat GROUP BY b) "
+
+
+def _reports(spark, sf) -> DataFrame:
+    saturator = stream_run(spark, sf)
+    return reports_table(spark, [saturator.reports[b] for b in saturator.committed])
+
+
+@registered("report_kinds_wide", f"{_W1} SELECT b AS batch_id, nullif(count(*) FILTER (kind = 'o'), 0) AS o, nullif(count(*) FILTER (kind = 'p'), 0) AS p FROM {sql.KEYED} GROUP BY b")
+def _(spark, sf):
+    return reports.kinds_wide(stream_run(spark, sf).manifest())
+
+
+@registered("report_summary", f"{_COUNTED} SELECT round(avg(n), 3) AS avg, quantile_disc(n, 0.5) AS median, min(n) AS min, max(n) AS max, round(stddev_samp(n), 3) AS stddev FROM counted")
+def _(spark, sf):
+    return reports.summarize(_reports(spark, sf), "n_new").withColumn("avg", F.round("avg", 3)).withColumn("stddev", F.round("stddev", 3))
+
+
+@registered("report_moving_avg", f"{_COUNTED} SELECT batch_id, round(avg(n) OVER (ORDER BY batch_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 3) AS mean FROM counted")
+def _(spark, sf):
+    return windows.moving_avg(_reports(spark, sf), "n_new").select("batch_id", F.round("mean", 3).alias("mean"))
+
+
+@registered("report_growth_factor", f"{_COUNTED} SELECT round(arg_max(n, batch_id) / arg_min(n, batch_id), 9) AS factor FROM counted")
+def _(spark, sf):
+    return windows.growth_factor(_reports(spark, sf), "n_new").select(F.round("factor", 9).alias("factor"))
+
+
+@registered("report_distinct_keys", f"{sql.at_once()} SELECT kind, count(DISTINCT key) AS n FROM {sql.KEYED} GROUP BY kind")
+def _(spark, sf):
+    return reports.distinct_keys(stream_run(spark, sf).dataset_at())
+
+
+@registered("report_read_from_store", f"{_W1} SELECT x.batch_id, (SELECT count(*) FROM cl WHERE cl.b = x.batch_id) AS n_nst, (SELECT count(*) FROM sat WHERE sat.b = x.batch_id) AS n_new FROM {_BATCHES} x")
+def _(spark, sf):
+    return read_reports(spark, stream_run(spark, sf).path).select("batch_id", "n_nst", "n_new")
+
+
+@registered("report_sink", f"{_W1} SELECT x.batch_id, (SELECT count(*) FROM sat WHERE sat.b = x.batch_id) AS n_new FROM {_BATCHES} x")
+def _(spark, sf):
+    """Reports in a Parquet table, two of them written twice."""
+    saturator, place = stream_run(spark, sf), fresh(spark, "reports")
+    own = [saturator.reports[b] for b in saturator.committed]
+    append(spark, own[:4], place)
+    append(spark, own[2:], place)
+    return appended(spark, place).select("batch_id", "n_new")
+
+
+@registered("views_counts", f"{sql.at_once()} SELECT 'saturated' AS view, count(*) AS n FROM sat UNION ALL SELECT 'schema_closed', count(*) FROM cl UNION ALL SELECT 'manifest', count(*) FROM sat UNION ALL SELECT 'batch_report', 16")
+def _(spark, sf):
+    stream_run(spark, sf).register_views()
+    return spark.sql("SELECT 'saturated' AS view, count(*) AS n FROM saturated UNION ALL SELECT 'schema_closed', count(*) FROM schema_closed UNION ALL SELECT 'manifest', sum(n_rows) FROM manifest UNION ALL SELECT 'batch_report', count(*) FROM batch_report")
+
+
+@registered("schema_kind_flags", _RANKED + f"SELECT coalesce(bool_or(p = {sql.SP}), false) AS sp, coalesce(bool_or(p = {sql.DOM}), false) AS dom, coalesce(bool_or(p = {sql.RNG}), false) AS rng, coalesce(bool_or(p = {sql.SC}), false) AS sc FROM r WHERE i <= 3")
+def _(spark, sf):
+    return reports.schema_kinds(schema_table(spark, workload.schema_order(ONTOLOGY)[:3]))
+
+
+@registered("schema_latest", f"WITH RECURSIVE {sql.closure(sql.drip(25, 15))} SELECT p, b AS version, count(*) AS n FROM cl WHERE (p, b) IN (SELECT (p, max(b)) FROM cl GROUP BY p) GROUP BY p, b")
+def _(spark, sf):
+    return temporal.latest(stream_run(spark, sf).registry.validity())
+
+
+@registered("schema_coverage", f"WITH e AS {sql.values(sql.drip(25, 15), 's, p, o, b')}, t AS (SELECT b, s AS term FROM e UNION SELECT b, o FROM e) SELECT x.b AS a, y.b AS b, count(*) FILTER (x.term = y.term) AS n FROM t x, t y GROUP BY x.b, y.b")
+def _(spark, sf):
+    return sets.coverage(local(spark, [(b, s, p, o) for s, p, o, b in sql.drip(25, 15)], "part int, s string, p string, o string"))
+
+
+@registered("schema_tiles", _E + "SELECT s, p, o, CAST(ntile(15) OVER (ORDER BY md5(s || '|' || p || '|' || o)) AS INTEGER) AS tile FROM e")
+def _(spark, sf):
+    return windows.tile(schema_table(spark, ONTOLOGY), 15, F.md5(F.concat_ws("|", "s", "p", "o")))
+
+
+@registered("schema_longest_chain", f"WITH RECURSIVE e AS {sql.values(ONTOLOGY, 's, p, o')}, d AS (SELECT s, p, o, 1 AS n FROM e WHERE p IN ({sql.SC}, {sql.SP}) UNION SELECT d.s, d.p, e.o, d.n + 1 FROM d JOIN e ON e.s = d.o AND e.p = d.p) SELECT p, max(n) AS depth FROM d GROUP BY p")
+def _(spark, sf):
+    own = schema_table(spark, ONTOLOGY).filter(F.col("p").isin(SUBCLASS, SUBPROPERTY))
+    return own.groupBy("p").agg(functions.longest_chain("s", "o").alias("depth"))
+
+
+@registered("sample_triples", f"WITH {sql.given(SMALL)} SELECT s, p, o FROM d0 ORDER BY md5(s || '|' || p || '|' || o), s, p, o LIMIT 100")
+def _(spark, sf):
+    return spo(reports.sample_triples(rules.distinct_triples(to_triples(spark, sf, SMALL)), 100))
+
+
+@registered("setop_except_all", "SELECT 'n:nation/' || c_nationkey AS o FROM customer EXCEPT ALL SELECT 'n:nation/' || s_nationkey FROM supplier")
+def _(spark, sf):
+    where = lambda table, p: to_triples(spark, sf, (table,)).filter(F.col("p") == p).select("o")
+    return sets.except_all(where("customer", "p:livesIn"), where("supplier", "p:basedIn"))
+
+
+@registered("query_properties_of", f"{sql.at_once()} SELECT p, o FROM sat WHERE s = 'n:cust/1'")
+def _(spark, sf):
+    return query.properties_of(stream_run(spark, sf).dataset_at(), "n:cust/1")
+
+
+@registered("ntriples_source", f"WITH {sql.given(('nation', 'supplier'))} SELECT s, p, o FROM d0")
+def _(spark, sf):
+    place = fresh(spark, "ntriples")
+    ntriples.write(to_triples(spark, sf, ("nation", "supplier")), place)
+    ntriples.register_source(spark)
+    return spo(spark.read.format("ntriples").option("path", place).load())
+
+
+def _drained(stream: DataFrame, place: str) -> DataFrame:
+    """All that a stream gives until its source is used up."""
+    stream.writeStream.format("parquet").option("path", f"{place}/out").option("checkpointLocation", f"{place}/checkpoint").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return stream.sparkSession.read.schema(stream.schema).parquet(f"{place}/out")
+
+
+@registered("stream_dedup", "SELECT event_id, user_id, event_type FROM events")
+def _(spark, sf):
+    """Every event is sent twice."""
+    place = fresh(spark, "twice")
+    for _ in range(2):
+        _events(spark, sf).write.mode("append").parquet(f"{place}/in")
+    return _drained(driver.dedup_stream(driver.events_stream(spark, f"{place}/in", 1000)).select("event_id", "user_id", "event_type"), place)
+
+
+@registered("stream_static_types", f"{sql.at_once(tables=('events',))} {sql.DIGEST}")
+def _(spark, sf):
+    place, saturator = fresh(spark, "static"), IncrementalSaturator(spark)
+    saturator.bootstrap(set(ONTOLOGY))
+    to_triples(spark, sf, ("events",)).write.parquet(f"{place}/in")
+    found = _drained(driver.saturate_stream_static(driver.triples_stream(spark, f"{place}/in", 1000), saturator), place)
+    return digest(rules.distinct_triples(found))
+
+
+_NEAR = "SELECT DISTINCT 'n:ev/' || event_id AS s, 'rdf:type' AS p, e.o FROM events v JOIN e ON e.s = 'c:Event_' || v.event_type AND e.p = 'rdfs:subClassOf'"
+
+
+@registered("stream_interval_join", _E + f"{_NEAR} JOIN (SELECT median(epoch_us(ts)) AS mid FROM events) ON abs(epoch_us(ts) - mid // 1000000 * 1000000) <= 43200 * 1000000")
+def _(spark, sf):
+    """Subclass conclusions of a stream of events and a schema that comes in their middle, where only half a day around it is kept."""
+    place, events = fresh(spark, "interval"), _events(spark, sf)
+    instances = events.select(iri("ev", "event_id").alias("s"), F.lit(TYPE).alias("p"), F.concat(F.lit("c:Event_"), "event_type").alias("o"), F.col("ts").cast("timestamp").alias("ts"))
+    middle = events.agg((F.median(F.unix_micros(F.col("ts").cast("timestamp"))) / 1000000).cast("long").alias("t"))
+    schema = schema_table(spark, [r for r in ONTOLOGY if r[1] == SUBCLASS]).crossJoin(F.broadcast(middle)).select("s", "p", "o", F.timestamp_seconds("t").alias("ts"))
+    instances.write.parquet(f"{place}/instances")
+    schema.write.parquet(f"{place}/schema")
+    source = lambda name: spark.readStream.schema("s string, p string, o string, ts timestamp").parquet(f"{place}/{name}")
+    return _drained(driver.instance_schema_interval(source("instances"), source("schema"), "12 hours"), place).distinct()

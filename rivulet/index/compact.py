@@ -13,6 +13,10 @@ def compact(saturator, upto_batch: int):
     batches = [b for b in saturator.committed if b <= upto_batch]
     rows = stored(saturator.spark, saturator.path, batches).groupBy(*TRIPLE_KEY).agg(F.max("origin").alias("origin"))
     merged = saturator.sibling()
-    merged.registry.put(upto_batch, saturator.registry.rows(upto_batch + 1))
+    if saturator.registry.wide:
+        merged.registry.absorb_table(saturator.registry.table(upto_batch + 1), upto_batch)
+    else:
+        merged.registry.put(upto_batch, saturator.registry.rows(upto_batch + 1))
+    merged.hold(saturator.quarantine(upto_batch + 1).drop("batch"), upto_batch)
     merged.store_rows(rows, upto_batch)
     return merged

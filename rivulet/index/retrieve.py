@@ -48,7 +48,11 @@ def lookup(spark: SparkSession, store_path: str, batches: list[int], keys: set[t
     """Asks the manifest; only folders, of which there are at most batches times kinds times buckets, come to the driver."""
     if not keys or not batches:
         return Found([], 0, 0, 0)
-    rows = matching(spark, keys, manifest(spark, store_path, batches))
+    return folders(matching(spark, keys, manifest(spark, store_path, batches)))
+
+
+def folders(rows: DataFrame) -> Found:
+    """The folders of manifest rows."""
     found = rows.groupBy("batch_id", "kind", "bucket").agg(F.countDistinct("key").alias("n"), F.countDistinct("path").alias("files"), F.sum("n_rows").alias("rows")).collect()
     return Found([(r["batch_id"], r["kind"], r["bucket"]) for r in found], sum(r["n"] for r in found), sum(r["files"] for r in found), sum(r["rows"] for r in found))
 
@@ -59,13 +63,19 @@ def fetch(spark: SparkSession, store_path: str, batches: list[int], keys: set[tu
         return stored(spark, store_path, []).select(*TRIPLE_KEY)
     if found is None or (store_rows and found.n_rows > SCAN_SHARE * store_rows):
         return matching(spark, keys, stored(spark, store_path, batches)).select(*TRIPLE_KEY)
-    df = stored(spark, store_path, sorted({b for b, _, _ in found.places}))
-    # Batches with the same folders share a condition, so that only named folders are read.
-    folders: dict[tuple, list[int]] = {}
-    for b in sorted({b for b, _, _ in found.places}):
-        folders.setdefault(tuple(sorted((k, x) for c, k, x in found.places if c == b)), []).append(b)
+    return matching(spark, keys, from_folders(spark, store_path, found.places)).select(*TRIPLE_KEY)
+
+
+def from_folders(spark: SparkSession, store_path: str, places: list[tuple[int, str, str]]) -> DataFrame:
+    """Stored rows of the named folders only."""
+    batches = sorted({b for b, _, _ in places})
+    df = stored(spark, store_path, batches)
+    # Batches with the same folders share a condition.
+    alike: dict[tuple, list[int]] = {}
+    for b in batches:
+        alike.setdefault(tuple(sorted((k, x) for c, k, x in places if c == b)), []).append(b)
     within = F.lit(False)
-    for own, of in folders.items():
+    for own, of in alike.items():
         for kind in sorted({k for k, _ in own}):
             within = within | (F.col("batch").isin(*of) & (F.col("kind") == kind) & F.col("bucket").isin(*[x for k, x in own if k == kind]))
-    return matching(spark, keys, df.filter(within)).select(*TRIPLE_KEY)
+    return df.filter(within)

@@ -25,6 +25,8 @@ class BatchReport:
     n_saturated: int = 0
     n_inferred: int = 0
     n_written: int = 0
+    #: Bytes of the batch's stored files.
+    n_bytes: int = 0
     #: Triples that the store didn't hold before; -1 where repeats across batches are stored, so it isn't known.
     n_new: int = 0
     t_schema_ms: int = 0
@@ -60,6 +62,15 @@ def read_reports(spark: SparkSession, store_path: str) -> DataFrame:
     return spark.read.schema(COLUMNS).json(f"{store_path}/commits/*.json")
 
 
+def append(spark: SparkSession, reports: list[BatchReport], path: str) -> None:
+    """Adds reports to a Parquet table, one folder per run and batch, which a report that comes again replaces."""
+    reports_table(spark, reports).coalesce(1).write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("run_id", "batch_id").parquet(path)
+
+
+def appended(spark: SparkSession, path: str) -> DataFrame:
+    return spark.read.schema(COLUMNS).parquet(path)
+
+
 def means(reports: DataFrame) -> DataFrame:
     """Over repeated runs: mean times and counts of every batch."""
     return reports.groupBy("batch_id").agg(F.countDistinct("run_id").alias("runs"), *(F.avg(c).alias(c) for c in ("t_saturate_ms", "t_lookup_ms", "t_load_ms", "t_write_ms", "t_total_ms", "n_fetched")))
@@ -74,6 +85,12 @@ def totals(reports: DataFrame) -> DataFrame:
     return ordered
 
 
+def idle(reports: DataFrame, trigger_ms: int) -> DataFrame:
+    """run_id, batch_id, idle_ms, idle_share: what each batch leaves unused of a trigger's interval."""
+    left = F.greatest(F.lit(0), F.lit(trigger_ms) - F.col("t_total_ms"))
+    return reports.select("run_id", "batch_id", left.alias("idle_ms"), (left / trigger_ms).alias("idle_share"))
+
+
 def idle_ms(trigger_ms: int, batch_ms: int) -> int:
     """Time of a trigger interval that a batch leaves unused."""
     return max(0, trigger_ms - batch_ms)

@@ -62,6 +62,5 @@ def sample_triples(df: DataFrame, n: int) -> DataFrame:
     return df.orderBy(F.md5(F.concat_ws("|", "s", "p", "o")), "s", "p", "o").limit(n)
 
 
-def summarize(reports: DataFrame) -> DataFrame:
-    t = "t_total_ms"
+def summarize(reports: DataFrame, t: str = "t_total_ms") -> DataFrame:
     return reports.agg(F.avg(t).alias("avg"), F.percentile_approx(t, 0.5).alias("median"), F.min(t).alias("min"), F.max(t).alias("max"), F.stddev(t).alias("stddev"))

@@ -29,6 +29,15 @@ def except_all(one: DataFrame, two: DataFrame) -> DataFrame:
     return one.exceptAll(two)
 
 
+def coverage(parts: DataFrame) -> DataFrame:
+    """a, b, n: of every two parts of a schema (part, s, p, o) how many terms they share. Terms meet by join; only the labels, at most one per batch, are crossed."""
+    terms = parts.select("part", F.explode(F.array("s", "o")).alias("term")).distinct()
+    label = lambda name: parts.select(F.col("part").alias(name)).distinct()
+    side = lambda name: terms.select(F.col("part").alias(name), "term")
+    shared = side("a").join(side("b"), "term").groupBy("a", "b").agg(F.count("*").alias("n"))
+    return label("a").crossJoin(label("b")).join(shared, ["a", "b"], "left").select("a", "b", F.coalesce("n", F.lit(0).cast("long")).alias("n"))
+
+
 def full_diff(one: DataFrame, two: DataFrame) -> DataFrame:
     """status (both, left, right), n: triples by where they are."""
     key = ["s", "p", "o", "o_kind"]

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..vocab import TYPE
@@ -15,7 +15,8 @@ def rank_classes(df: DataFrame) -> DataFrame:
     return counts.withColumn("rnk", F.rank().over(Window.orderBy(F.desc("n"))).cast("long"))
 
 
-def tile(df: DataFrame, n: int, order: str) -> DataFrame:
+def tile(df: DataFrame, n: int, order: str | Column) -> DataFrame:
+    """n equal runs of rows by their order, in one task: for schemas. Instances are tiled by ranges of their ids, see workload.partition."""
     return df.withColumn("tile", F.ntile(n).over(Window.orderBy(order)))
 
 

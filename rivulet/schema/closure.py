@@ -50,6 +50,53 @@ def closed(rows: Rows, mode: str = "strict") -> Rows:
     return out
 
 
+def through(pairs: set[tuple[str, str]], edges: set[tuple[str, str]], most: int | None = None) -> set[tuple[str, str]] | None:
+    """Pairs that edges add to a transitive closure: each edge joins what reaches its beginning with what its end reaches. None if they are more than `most`."""
+    above, below, made = defaultdict(set), defaultdict(set), set()
+    for x, y in pairs:
+        above[x].add(y)
+        below[y].add(x)
+    for x, y in edges:
+        if y in above[x]:
+            continue
+        highs = {y} | above[y]
+        for a in {x} | below[x]:
+            new = highs - above[a]
+            above[a] |= new
+            for b in new:
+                below[b].add(a)
+            made |= {(a, b) for b in new}
+            if most is not None and len(made) > most:
+                return None
+    return made
+
+
+def added(known: Rows, received: Rows, mode: str = "strict", most: int | None = None) -> Rows | None:
+    """What the closure of closed known triples and received ones has beyond the known, by way of the received ones only. None if that makes more than `most` triples in all."""
+    fresh_rows = received - known
+    room = None if most is None else most - len(known)
+    out = set(fresh_rows)
+    for p in (SUBPROPERTY, SUBCLASS):
+        edges = {(s, o) for s, q, o in fresh_rows if q == p}
+        made = through({(s, o) for s, q, o in known if q == p}, edges, room) if edges else set()
+        if made is None:
+            return None
+        out |= {(x, p, y) for x, y in made}
+    if mode == "extended":
+        every = known | out
+        ends, below = defaultdict(set), defaultdict(set)
+        for s, p, o in every:
+            if p in (DOMAIN, RANGE):
+                ends[s].add((p, o))
+            elif p == SUBPROPERTY:
+                below[o].add(s)
+        by_pairs = {(s, p, c) for s, q, o in out if q == SUBPROPERTY for p, c in ends.get(o, ())}
+        by_ends = {(low, p, c) for s, p, c in out if p in (DOMAIN, RANGE) for low in below.get(s, ())}
+        out |= by_pairs | by_ends
+    out -= known
+    return None if room is not None and len(out) > room else out
+
+
 def bounded_rows(schema_df: DataFrame, most: int = DRIVER_ROWS) -> Rows | None:
     """The distinct rows, or None if there are more than `most`."""
     found = schema_df.select("s", "p", "o").distinct().limit(most + 1).collect()

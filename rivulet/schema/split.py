@@ -16,6 +16,17 @@ def split_triples(df: DataFrame) -> tuple[DataFrame, DataFrame]:
     return df.filter(schema).select("s", "p", "o"), df.filter(~schema)
 
 
+def guard_table(df: DataFrame) -> DataFrame:
+    """Schema triples with guard_schema's reason, null where they are fine; for schemas of any size."""
+    term = lambda c: F.col(c).startswith("rdf:") | F.col(c).startswith("rdfs:")
+    reason = (
+        F.when(term("s"), "constrains a vocabulary term")
+        .when((F.col("p") == SUBPROPERTY) & term("o") & (F.col("o") != TYPE), "derives vocabulary triples")
+        .when(term("o") & ~F.col("o").isin(TYPE, LITERAL, RESOURCE), "derives a vocabulary class")
+    )
+    return df.select("s", "p", "o", reason.alias("reason"))
+
+
 def guard_schema(rows: Rows) -> tuple[Rows, list[tuple[str, str, str, str]]]:
     """Schema triples that one ordered pass is complete for, and the others with a reason.
 

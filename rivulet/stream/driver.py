@@ -14,11 +14,18 @@ EVENTS = "event_id bigint, ts timestamp, user_id bigint, event_type string, valu
 
 def start(source: DataFrame, saturator: IncrementalSaturator, checkpoint: str, trigger: dict | None = None) -> StreamingQuery:
     """Saturates every micro-batch of a stream of triples. The batch id is the stream's, so a batch that runs again after a failure replaces what it wrote."""
+    never_drop_schema(source)
     # Micro-batch n of the stream follows batch 0, an initial chunk, if the saturator has one.
     step = lambda df, n: saturator.process_batch(df, n + 1)
     return source.writeStream.foreachBatch(step).option("checkpointLocation", checkpoint).trigger(**(trigger or {"availableNow": True})).start()
 
 
+def never_drop_schema(source: DataFrame) -> None:
+    """Refuses a stream with a watermark: late triples that it drops would be missing from the saturation for ever. Reports may have one."""
+    if "EventTimeWatermark" in source._jdf.queryExecution().logical().toString():
+        raise ValueError("a stream to saturate must not have a watermark")
+
+
 def triples_stream(spark: SparkSession, path: str, max_files: int = 1) -> DataFrame:
     """Parquet files of triples, instance and schema triples mixed, as a stream of max_files files a batch."""
     return spark.readStream.schema(TRIPLE).option("maxFilesPerTrigger", max_files).parquet(path)

@@ -167,3 +167,94 @@ def test_fork_goes_on_alone(spark):
     other = first.fork()
     other.process_batch(local(spark, [("doi9", "hasTitle", "X", "lit")], "s string, p string, o string, o_kind string"), 8)
     assert other.dataset_at().count() == first.dataset_at().count() + 4 and first.committed == list(range(1, 8))
+
+
+def test_schema_about_the_vocabulary_by_fixpoint_and_its_quarantine(spark):
+    """Batches of mixed triples, some of which constrain vocabulary terms, end where all rules over all triples end; the quarantine is found again after a restart."""
+    from rivulet.catalogue import META
+    from rivulet.rules.fixpoint import saturate_fixpoint
+
+    given = [("a", "p:p0", "k", "iri"), ("x", TYPE, "c:c0", "iri"), ("u", "p:p1", "v", "iri"), ("y", TYPE, "u", "iri"), ("z", "p:p1", "w", "iri"), ("t", TYPE, "z", "iri")]
+    saturator = IncrementalSaturator(spark, on_meta="fixpoint")
+    for b, own in enumerate((given[:2], [(*r, "iri") for r in META], given[2:])):
+        saturator.process_batch(local(spark, own, FIELDS), b)
+    want = saturate_fixpoint(local(spark, given, FIELDS), local(spark, META, "s string, p string, o string"))
+    assert rows(saturator.dataset_at()) == rows(want) and saturator.dataset_at().count() == saturator.rows().count()
+    assert {("u", SUBCLASS, "v"), ("z", SUBCLASS, "w")} <= saturator.registry.rows()
+    origins = {(r["s"], r["p"], r["o"]): r["origin"] for r in saturator.rows().collect()}
+    assert origins[("y", TYPE, "v")] == "E" and origins[("y", TYPE, "u")] == "R"
+
+    held = IncrementalSaturator(spark)
+    held.process_batch(local(spark, [(*r, "iri") for r in META], FIELDS), 0)
+    again = IncrementalSaturator(spark, held.path)
+    assert {r["s"] for r in again.quarantine().collect()} == {TYPE, "p:p1"}
+    again.process_batch(local(spark, [("c:c0", SUBCLASS, "c:c1", "iri")], FIELDS), 0)
+    assert again.quarantine().count() == 0
+
+
+@pytest.mark.parametrize("seed", range(2))
+def test_a_schema_beyond_the_driver(spark, seed, monkeypatch):
+    """With a low limit the schema outgrows the driver on the way; joins then give the same store, also after a restart and compaction."""
+    from rivulet.schema import closure
+
+    monkeypatch.setattr(closure, "DRIVER_ROWS", 4)
+    monkeypatch.setattr(closure.bounded_rows, "__defaults__", (4,))
+    rng = random.Random(40 + seed)
+    instances, schema = random_case(rng)
+    schema |= {(f"c{i}", SUBCLASS, f"c{i + 1}") for i in range(4)}
+    parts = [(*t, "iri") for t in schema] + sorted(instances)
+    rng.shuffle(parts)
+    saturator = IncrementalSaturator(spark, dedup=("global", "batch")[seed], buckets=3)
+    for b in range(3):
+        saturator.process_batch(local(spark, parts[b * len(parts) // 3 : (b + 1) * len(parts) // 3], FIELDS), b)
+        saturator = IncrementalSaturator(spark, saturator.path, dedup=saturator.dedup, buckets=3)
+    assert saturator.registry.wide and rows(saturator.dataset_at()) == brute(instances, schema)
+    assert {tuple(r) for r in saturator.registry.table().collect()} == closed(schema)
+    merged = compact(saturator, 2)
+    assert merged.registry.wide and rows(merged.dataset_at()) == brute(instances, schema)
+
+
+def test_rule_plans_as_the_kernel(spark, example):
+    assert rows(worked_example(spark, kernel="staged").dataset_at()) == rows(example.dataset_at())
+
+
+def test_many_keys_of_a_delta(spark, monkeypatch):
+    """More keys than are listed are joined, with the same new triples."""
+    from rivulet.stream import engine
+
+    monkeypatch.setattr(engine, "LISTED_KEYS", 1)
+    first = IncrementalSaturator(spark)
+    own = [("a", TYPE, f"c{i}", "iri") for i in range(5)]
+    assert first.process_batch(local(spark, own[:3], FIELDS), 0).n_new == 3
+    assert first.process_batch(local(spark, own, FIELDS), 1).n_new == 2
+
+
+def test_watermarks_and_reports(spark, tmp_path):
+    from rivulet import metrics
+
+    stream = driver.triples_stream(spark, str(tmp_path)).withColumn("ts", driver.F.current_timestamp()).withWatermark("ts", "1 hour")
+    with pytest.raises(ValueError):
+        driver.never_drop_schema(stream)
+    reports = [metrics.BatchReport(b, t_total_ms=400 * (b + 1), run_id="r") for b in range(3)]
+    for own in (reports[:2], reports[1:]):
+        metrics.append(spark, own, f"{tmp_path}/reports")
+    assert metrics.appended(spark, f"{tmp_path}/reports").count() == 3
+    found = {r["batch_id"]: (r["idle_ms"], r["idle_share"]) for r in metrics.idle(metrics.reports_table(spark, reports), 1000).collect()}
+    assert found == {0: (600, 0.6), 1: (200, 0.2), 2: (0, 0.0)}
+
+
+@pytest.mark.parametrize("mode", ["strict", "extended"])
+def test_closure_by_new_edges(mode):
+    """Adding a schema in parts, cycles included, gives the closure of all of it."""
+    from rivulet.schema.closure import added
+
+    for seed in range(300):
+        rng = random.Random(seed)
+        schema = sorted(random_case(rng)[1] | random_case(rng)[1])
+        rng.shuffle(schema)
+        known = set()
+        for i in range(0, len(schema), 3):
+            known |= added(known, set(schema[i : i + 3]), mode)
+        assert known == closed(set(schema), mode), seed
+    chain = {(f"c{i}", SUBCLASS, f"c{i + 1}") for i in range(20)}
+    assert added(set(), chain, mode, 30) is None and len(added(set(), chain, mode, 300)) == 210

@@ -851,7 +851,7 @@ def _(spark, sf):
 _NEAR = "SELECT DISTINCT 'n:ev/' || event_id AS s, 'rdf:type' AS p, e.o FROM events v JOIN e ON e.s = 'c:Event_' || v.event_type AND e.p = 'rdfs:subClassOf'"
 
 
-@registered("stream_interval_join", _E + f"{_NEAR} JOIN (SELECT median(epoch_us(ts)) AS mid FROM events) ON abs(epoch_us(ts) - mid // 1000000 * 1000000) <= 43200 * 1000000")
+@registered("stream_interval_join", _E + f"{_NEAR} JOIN (SELECT median(epoch_us(ts)) AS mid FROM events) ON abs(epoch_us(ts) - mid // 1000000 * 1000000) <= 43200000000")
 def _(spark, sf):
     """Subclass conclusions of a stream of events and a schema that comes in their middle, where only half a day around it is kept."""
     place, events = fresh(spark, "interval"), _events(spark, sf)

@@ -88,8 +88,9 @@ class _Source:
 
     @staticmethod
     def register(spark: SparkSession) -> None:
-        """Makes format("ntriples") known: one partition per file, path is a glob that the executors can open."""
+        """Makes format("ntriples") known: one partition per file; path is a folder, whose files count as Spark counts them, or a glob, that the executors can open."""
         from glob import glob
+        from os.path import isdir
 
         from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
@@ -100,7 +101,9 @@ class _Source:
                 self.path = path
 
             def partitions(self) -> list[InputPartition]:
-                return [InputPartition(p) for p in sorted(glob(self.path))]
+                own = self.path.removeprefix("file://")
+                files = glob(f"{own}/[!._]*") if isdir(own) else glob(own)
+                return [InputPartition(p) for p in sorted(files)]
 
             def read(self, partition: InputPartition) -> Iterator[tuple]:
                 with open(partition.value, encoding="utf-8") as f:

@@ -47,7 +47,7 @@ def test_stars_agree_with_all_rules(spark, seed, monkeypatch):
         assert rows(saturate_stars(stars, closed(schema), staged)) == want
 
 
-@pytest.mark.parametrize("name", ["saturate_compiled", "saturate_staged"])
+@pytest.mark.parametrize("name", ["saturate_compiled", "saturate_staged", "bulk_saturate_once"])
 def test_edges_of_single_subjects_are_not_shuffled(spark, name):
     """Only nodes with their classes' bits, and hashes, go through an exchange, and the rows of repeated subjects; before, every edge did with its super-properties."""
     plan = entry.queries()[name](spark, SF)._jdf.queryExecution().optimizedPlan().toString()

@@ -10,6 +10,7 @@ import __spark_entry__ as entry
 SF = "/root/testdata/sf0.001"
 MOVED = [
     "schema_closure_extended",
+    "schema_closure_cycle",
 ]
 
 

@@ -11,6 +11,8 @@ SF = "/root/testdata/sf0.001"
 MOVED = [
     "schema_closure_extended",
     "schema_closure_cycle",
+    "rule_plan_table",
+    "rule_dependency_edges",
 ]
 
 

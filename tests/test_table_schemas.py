@@ -13,6 +13,7 @@ MOVED = [
     "schema_closure_cycle",
     "rule_plan_table",
     "rule_dependency_edges",
+    "rule9_chain_lemma",
 ]
 
 

@@ -14,6 +14,11 @@ MOVED = [
     "rule_plan_table",
     "rule_dependency_edges",
     "rule9_chain_lemma",
+    "rule10_class_reflexive",
+    "rule12_container_member",
+    "rule13_datatype_literal",
+    "rule6_property_reflexive",
+    "rule8_class_resource",
 ]
 
 

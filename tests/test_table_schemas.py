@@ -19,6 +19,7 @@ MOVED = [
     "rule13_datatype_literal",
     "rule6_property_reflexive",
     "rule8_class_resource",
+    "quarantine_meta_schema",
 ]
 
 

@@ -20,6 +20,7 @@ MOVED = [
     "rule6_property_reflexive",
     "rule8_class_resource",
     "quarantine_meta_schema",
+    "quarantine_table",
 ]
 
 

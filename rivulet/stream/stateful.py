@@ -19,16 +19,21 @@ class _Types(StatefulProcessor):
         self.above = above
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.seen = handle.getMapState("seen", "class_name string", "known boolean")
+        self.seen = handle.getValueState("seen", "classes array<string>")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer) -> Iterator[pd.DataFrame]:
-        out = []
+        # Each call on the state goes to the JVM and back, so a subject's classes are read at once, and written only if some are new.
+        found = self.seen.get()
+        known = dict.fromkeys(found[0]) if found else {}
+        before, out = len(known), []
         for part in rows:
             for cls in part["o"]:
                 for c in [cls, *self.above.get(cls, [])]:
-                    if not self.seen.containsKey((c,)):
-                        self.seen.updateValue((c,), (True,))
+                    if c not in known:
+                        known[c] = None
                         out.append(c)
+        if len(known) > before:
+            self.seen.update((list(known),))
         yield pd.DataFrame({"s": [key[0]] * len(out), "o": out})
 
     def close(self) -> None:

@@ -1,13 +1,16 @@
 import random
 
+import duckdb
 import pytest
 from pyspark.sql import functions as F
 
+import __spark_entry__ as entry
 from rivulet.model import local
 from rivulet.rules import stars as module
 from rivulet.rules.stars import Star
 from rivulet.schema.closure import closed
 from rivulet.stream import groups
+from rivulet.stream.engine import IncrementalSaturator
 from rivulet.stream.groups import StarSaturator
 from rivulet.vocab import TYPE
 
@@ -56,3 +59,23 @@ def test_a_schema_batch_stores_no_rows_again(spark):
     assert (report.n_fetched, report.n_new) == (1, 2) and saturator.pieces == pieces
     with pytest.raises(ValueError):
         saturator.process_batch([], [("p0", "rdfs:subPropertyOf", TYPE)], 2)
+
+
+NAMES = ["incremental_schema_last"]
+SF = "/root/testdata/sf0.001"
+
+
+@pytest.mark.parametrize("name", NAMES)
+def test_queries_store_no_triple_by_itself(spark, name, monkeypatch):
+    """Before, their batches went through the store of single triples. Results are compared with SQL, where there is one."""
+    monkeypatch.setattr(IncrementalSaturator, "process_batch", None)
+    found = entry.queries()[name](spark, SF)
+    got = sorted(map(tuple, found.collect()))
+    assert got
+    if sql := entry.oracle_sql().get(name):
+        con = duckdb.connect()
+        for table in ("nation", "customer", "supplier", "part", "orders", "lineitem", "events"):
+            con.execute(f"CREATE VIEW {table} AS SELECT * FROM '{SF}/{table}.parquet'")
+        want = con.execute(sql)
+        names = [c[0] for c in want.description]
+        assert sorted(map(tuple, found.select(*names).collect())) == sorted(want.fetchall()) and sorted(names) == sorted(found.columns)

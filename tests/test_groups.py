@@ -61,7 +61,7 @@ def test_a_schema_batch_stores_no_rows_again(spark):
         saturator.process_batch([], [("p0", "rdfs:subPropertyOf", TYPE)], 2)
 
 
-NAMES = ["incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction"]
+NAMES = ["incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
 SF = "/root/testdata/sf0.001"
 
 

@@ -7,8 +7,10 @@ from pyspark.sql import functions as F
 import __spark_entry__ as entry
 from rivulet.model import local
 from rivulet.rules import stars as module
+from rivulet.rules.apply import saturate_staged
 from rivulet.rules.stars import Star, saturate_stars
 from rivulet.schema.closure import closed
+from rivulet.stream.groups import by_representatives
 from rivulet.vocab import DOMAIN, RANGE, SUBCLASS, SUBPROPERTY, TYPE
 
 from .test_schema_rules import brute, rows
@@ -47,6 +49,32 @@ def test_stars_agree_with_all_rules(spark, seed, monkeypatch):
         assert rows(saturate_stars(stars, closed(schema), staged)) == want
 
 
+@pytest.mark.parametrize("seed", range(4))
+def test_representatives_give_what_all_triples_give(spark, seed):
+    rng = random.Random(70 + seed)
+    schema = random_schema(rng)
+    given, stars = random_star(rng, spark)
+    table, asked = local(spark, sorted(closed(schema)), "s string, p string, o string"), []
+    saturate = lambda df: asked.append(df.count()) or saturate_staged(df, table, join="shuffle")
+    assert rows(by_representatives(stars, saturate)) == brute(given, schema) and len(asked) == 1
+    # Of a property below rdf:type the conclusions depend on objects, so all triples are saturated.
+    table = local(spark, [("p0", SUBPROPERTY, TYPE)], "s string, p string, o string")
+    assert {(s, p, o) for s, p, o, _ in rows(by_representatives(stars, saturate))} == {(s, p, o) for s, p, o, _ in given} | {(s, TYPE, o) for s, p, o, _ in given if p == "p0"}
+    assert len(asked) == 3
+
+
+def test_shuffle_join_shuffles_keys_and_not_triples(spark, monkeypatch):
+    """Before, each rule shuffled all triples by key. Now those joined are as many as there are predicates and classes, and the schema isn't broadcast."""
+    import rivulet.catalogue as catalogue
+
+    seen, plain = [], catalogue.rules.saturate_staged
+    monkeypatch.setattr(catalogue.rules, "saturate_staged", lambda df, schema, **way: seen.append((df, out := plain(df, schema, **way))) or out)
+    entry.queries()["saturate_shuffle_join"](spark, SF)
+    [(given, made)] = seen
+    plan = made._jdf.queryExecution().optimizedPlan().toString()
+    assert given.count() < 200 and plan.count("Join ") == plan.count("rightHint=(strategy=shuffle_hash)") >= 4
+
+
 @pytest.mark.parametrize("name", ["saturate_compiled", "saturate_staged", "bulk_saturate_once"])
 def test_edges_of_single_subjects_are_not_shuffled(spark, name):
     """Only nodes with their classes' bits, and hashes, go through an exchange, and the rows of repeated subjects; before, every edge did with its super-properties."""

@@ -5,6 +5,8 @@ import pytest
 from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
+from rivulet.baselines.bulk import BulkSaturator, BulkStars
+from rivulet.mapping.workload import Batch
 from rivulet.model import local
 from rivulet.rules import stars as module
 from rivulet.rules.stars import Star
@@ -61,7 +63,22 @@ def test_a_schema_batch_stores_no_rows_again(spark):
         saturator.process_batch([], [("p0", "rdfs:subPropertyOf", TYPE)], 2)
 
 
-NAMES = ["incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
+@pytest.mark.parametrize("start", ["raw", "saturated"])
+@pytest.mark.parametrize("seed", range(3))
+def test_bulk_over_stars_gives_the_fixpoint_after_each_batch(spark, start, seed):
+    """Subjects, objects and whole rows are met again in later batches, also where they are part of the last result."""
+    rng = random.Random(90 + seed)
+    schema, bulk, given = sorted(random_schema(rng)), BulkStars(spark, start), set()
+    rng.shuffle(schema)
+    for b in range(3):
+        own, stars = random_star(rng, spark)
+        bulk.process_batch(Batch(b, None, schema[b * len(schema) // 3 : (b + 1) * len(schema) // 3], stars))
+        given |= own
+        want, got = brute(given, closed(set(schema[: (b + 1) * len(schema) // 3]))), bulk.result.dataset_at()
+        assert rows(got) == want and got.count() == len(want) == bulk.result.reports[0].n_written
+
+
+NAMES = ["bulk_resaturate_raw", "bulk_resaturate_from_saturated", "incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
 SF = "/root/testdata/sf0.001"
 
 
@@ -69,6 +86,7 @@ SF = "/root/testdata/sf0.001"
 def test_queries_store_no_triple_by_itself(spark, name, monkeypatch):
     """Before, their batches went through the store of single triples. Results are compared with SQL, where there is one."""
     monkeypatch.setattr(IncrementalSaturator, "process_batch", None)
+    monkeypatch.setattr(BulkSaturator, "process_batch", None)
     found = entry.queries()[name](spark, SF)
     got = sorted(map(tuple, found.collect()))
     assert got

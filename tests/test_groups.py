@@ -78,7 +78,7 @@ def test_bulk_over_stars_gives_the_fixpoint_after_each_batch(spark, start, seed)
         assert rows(got) == want and got.count() == len(want) == bulk.result.reports[0].n_written
 
 
-NAMES = ["full_diff_incremental_bulk", "bulk_resaturate_raw", "bulk_resaturate_from_saturated", "incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
+NAMES = ["full_diff_incremental_bulk", "incremental_missing_extra_vs_fixpoint", "bulk_resaturate_raw", "bulk_resaturate_from_saturated", "incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
 SF = "/root/testdata/sf0.001"
 
 

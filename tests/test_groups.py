@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
 from rivulet.baselines.bulk import BulkStars
+from rivulet.mapping import tables, workload
 from rivulet.mapping.workload import Batch
 from rivulet.model import local
 from rivulet.rules import stars as module
@@ -78,6 +79,41 @@ def test_bulk_over_stars_gives_the_fixpoint_after_each_batch(spark, start, seed)
         assert rows(got) == want and got.count() == len(want) == bulk.result.reports[0].n_written
 
 
+def test_a_batch_of_rows_costs_few_tasks(spark):
+    """Before, what a batch says was kept in as many parts as the session shuffles into, which two jobs went through: some 100 tasks here, most of them with no rows."""
+    former, context = spark.conf.get("spark.sql.shuffle.partitions"), spark.sparkContext
+    row = lambda *n: [Star(local(spark, [(f"n{i}", f"n{i // 2}", "c0") for i in n], "s string, a string, c string"), F.col("s"), [("p0", F.col("a"), "iri"), (TYPE, F.col("c"), "iri")])]
+    saturator = StarSaturator(spark)
+    saturator.process_batch(row(1, 2, 3), [], 0)
+    spark.conf.set("spark.sql.shuffle.partitions", "40")
+    context.setJobGroup("few tasks", "one batch")
+    try:
+        report = saturator.process_batch(row(3, 4, 5), [("p0", "rdfs:range", "c1")], 1)
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+        spark.conf.set("spark.sql.shuffle.partitions", former)
+    told = context.statusTracker()
+    ran = [stage for job in told.getJobIdsForGroup("few tasks") for i in told.getJobInfo(job).stageIds if (stage := told.getStageInfo(i))]
+    assert 0 < sum(stage.numCompletedTasks for stage in ran) <= 60
+    assert report.n_new == 7 and saturator.dataset_at().count() == 13
+
+
+def test_runs_over_stars_make_no_plan_of_triples(spark, monkeypatch):
+    """Before, each batch of a workload came with the plan of its single triples, and with the columns of all twelve tables."""
+    monkeypatch.setattr(Star, "triples", None)
+    made = []
+    monkeypatch.setattr(tables, "iri", lambda kind, *keys: made.append(kind) or F.lit(kind))
+    batches = workload.by_size(spark, SF, 4)
+    assert [len(b.stars) for b in batches] == [6] + [1] * 7 and len(made) < 30
+
+
+def test_classes_are_looked_up_by_star(spark):
+    """Before, each row's class was looked for among the classes of all tables."""
+    one, two = (Star(local(spark, [(f"n{i}", f"c{i}") for i in own], "s string, c string"), F.col("s"), [(TYPE, F.col("c"), "iri")]) for own in (range(3), range(2, 7)))
+    untyped = Star(one.df, F.col("s"), [("p0", F.col("c"), "iri")])
+    assert module.classes_and_rows([one, two, untyped]) == ([{"c0", "c1", "c2"}, {"c2", "c3", "c4", "c5", "c6"}, set()], 11)
+
+
 NAMES = ["full_diff_incremental_bulk", "incremental_missing_extra_vs_fixpoint", "incremental_schema_last", "approx_distinct_subjects", "batch_growth_lag", "batch_size_sweep_1", "batch_size_sweep_2", "batch_size_sweep_3", "batch_size_sweep_4", "batch_size_sweep_5", "batch_size_sweep_6", "batch_size_sweep_7", "class_rank", "compaction_final", "dataset_at_batch", "fetched_fraction", "incremental_frontier_final"]
 SF = "/root/testdata/sf0.001"
 

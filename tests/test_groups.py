@@ -1,4 +1,5 @@
 import random
+import threading
 
 import duckdb
 import pytest
@@ -98,6 +99,17 @@ def test_a_batch_of_rows_costs_few_tasks(spark):
     assert report.n_new == 7 and saturator.dataset_at().count() == 13
 
 
+def test_sheets_are_written_side_by_side(spark):
+    """Before, one table's sheet waited for the other's. Calls that run at once keep the caller's job group."""
+    met, context = threading.Barrier(2, timeout=20), spark.sparkContext
+    context.setJobGroup("side by side", "two calls")
+    try:
+        call = lambda n: lambda: (met.wait() >= 0, context.getLocalProperty("spark.jobGroup.id"), spark.range(n).count())
+        assert groups.side_by_side(spark, [call(2), call(3)]) == [(True, "side by side", 2), (True, "side by side", 3)]
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", None)
+
+
 def test_runs_over_stars_make_no_plan_of_triples(spark, monkeypatch):
     """Before, each batch of a workload came with the plan of its single triples, and with the columns of all twelve tables."""
     monkeypatch.setattr(Star, "triples", None)
